@@ -20,6 +20,7 @@ id and repeated rows are packed like any other; an empty table gives an empty re
 from __future__ import annotations
 
 import os
+import re
 import zlib
 from collections import deque
 from collections.abc import Iterator
@@ -36,68 +37,89 @@ from .shared import Scratch, text_or_empty
 CAPACITY = 4096
 CLOSING_ID = 1
 #: Distinct words that a worker remembers the ids of.
-REMEMBERED = 1 << 19
+REMEMBERED = 3 << 18
 #: Pieces of one length that one window task ranks, about.
 RANK_ROWS = 100_000
 
 
+#: Letters of a plain word, and the marks that may close it: neither changes how the other is split or normalised.
+_PLAIN = re.compile(r"([A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]+)([!-&(-/:-@\[-`{-~]*)")
+
+
+class _Known(dict):
+    """word -> ids, looked up in what the last generation knew, then asked of the tokenizer."""
+
+    def __init__(self, words: WordIds, before: dict[str, bytes]):
+        super().__init__({"": b""})
+        self.words, self.before = words, before
+
+    def __missing__(self, word: str) -> bytes:
+        ids = self.before.get(word)
+        if ids is None:
+            m = _PLAIN.fullmatch(word)
+            if m is None or "<|" in word:
+                ids = self.words.alone(word)
+            else:
+                letters, marks = m[1].lower(), m[2]
+                ids = self.words.letters(letters) if letters == word else self[letters]
+                if marks:
+                    ids += self[marks]
+        self[word] = ids
+        return ids
+
+
 class WordIds:
     """Ids of whole texts, put together from remembered ids of their white-space separated words.
 
     The tokenizer's pre-tokenizer never crosses white space and drops it, so a text's ids are those
-    of its words in order. Unknown words are encoded together, kept apart by a special token.
+    of its words in order. A plain word's ids are those of its lower-case letters, one pre-token for
+    the tokenizer's model, and of its closing marks; any other word passes the whole tokenizer.
     """
 
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
+        from tokenizers.pre_tokenizers import ByteLevel
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.mark = next(iter(sorted((t.content, i) for i, t in self.tokenizer.get_added_tokens_decoder().items() if t.special)), None)
-        self.known: dict[str, bytes] = {"": b""}
-
-    def _alone(self, word: str) -> bytes:
-        return np.array(self.tokenizer.encode(word, add_special_tokens=False).ids, dtype="<u4").tobytes()
-
-    def _learn(self, words: set[str]) -> None:
-        if len(self.known) + len(words) > REMEMBERED:
-            self.known = {"": b""}
-        together = []
-        for word in words:
-            # A closing full stop or comma after a letter is a pre-token of its own.
-            if word[-1] in ".," and len(word) > 1 and word[-2].isalpha() and word[:-1] in self.known:
-                if word[-1] not in self.known:
-                    self.known[word[-1]] = self._alone(word[-1])
-                self.known[word] = self.known[word[:-1]] + self.known[word[-1]]
-            elif self.mark is None or "<|" in word:
-                self.known[word] = self._alone(word)
-            else:
-                together.append(word)
-        if together:
-            text, mark = self.mark[0].join(together), self.mark[1]
-            ids = np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u4")
-            ends = [*np.flatnonzero(ids == mark).tolist(), len(ids)]
-            raw, at = ids.tobytes(), 0
-            for word, end in zip(together, ends, strict=True):
-                self.known[word] = raw[4 * at : 4 * end]
-                at = end + 1
+        self.model = self.tokenizer.model.tokenize
+        self.raw = [i.to_bytes(4, "little") for i in range(self.tokenizer.get_vocab_size(with_added_tokens=True))]
+        as_bytes = ByteLevel(add_prefix_space=False, use_regex=False)
+        self.accents = str.maketrans({c: as_bytes.pre_tokenize_str(c)[0][0] for c in map(chr, range(0xC0, 0x100))})
+        self.known = _Known(self, {})
+
+    def alone(self, word: str) -> bytes:
+        """Ids of any text by the whole tokenizer."""
+        raw = self.raw
+        return b"".join([raw[i] for i in self.tokenizer.encode(word, add_special_tokens=False).ids])
+
+    def letters(self, word: str) -> bytes:
+        """Ids of one run of lower-case plain letters."""
+        raw = self.raw
+        return b"".join([raw[t.id] for t in self.model(word if word.isascii() else word.translate(self.accents))])
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Little-endian 32-bit ids of each text."""
-        words = []
+        out = []
         for t in texts:
+            if len(self.known) > REMEMBERED // 2:  # two generations: what is in use moves to the new one
+                self.known.before = {}
+                self.known = _Known(self, self.known)
             for white in "\n\t\r\x0b\x0c":
                 if white in t:
                     t = t.replace(white, " ")
-            words.append(t.split(" "))
-        fresh = set().union(*words).difference(self.known)
-        if fresh:
-            held = len(self.known)
-            self._learn(fresh)
-            if len(self.known) < held:  # forgotten meanwhile
-                self._learn(set().union(*words).difference(self.known))
-        get = self.known.__getitem__
-        return [b"".join(map(get, w)) for w in words]
+            out.append(b"".join(map(self.known.__getitem__, t.split(" "))))
+        return out
+
+
+_WORDS: dict[str, WordIds] = {}
+
+
+def word_ids(path: str) -> WordIds:
+    """This process's WordIds of a tokenizer; a worker keeps it from task to task."""
+    if path not in _WORDS:
+        _WORDS[path] = WordIds(path)
+    return _WORDS[path]
 
 
 def pieces(df: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_col: str = "text", capacity: int = CAPACITY, with_ids: bool = False) -> DataFrame:
@@ -106,7 +128,7 @@ def pieces(df: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_col:
     close = np.array([CLOSING_ID], dtype="<u4").tobytes()
 
     def stage(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        words = WordIds(tokenizer_path)
+        words = word_ids(tokenizer_path)
         for b in batches:
             for lo in range(0, len(b), 256):
                 part, out = b.iloc[lo : lo + 256], []
