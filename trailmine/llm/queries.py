@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import metric_search, packing, simhash
+from . import cap_filters, metric_search, packing, simhash
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -21,6 +21,11 @@ def word_tokenizer() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+def op1_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Links at a cosine of 0.98 or more within a label, and their components."""
+    return cap_filters.near_duplicates(spark, _table(spark, sf_dir, "embeddings"))
+
+
 def op3_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Place of every piece of every document in sequences of 4096 tokens."""
     return packing.pack(spark, _table(spark, sf_dir, "documents"), word_tokenizer())
@@ -41,7 +46,7 @@ def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op3_packing": op3_packing, "op5_topk": op5_topk, "op8_simhash": op8_simhash}
+    return {"op1_embedding_dedup": op1_embedding_dedup, "op3_packing": op3_packing, "op5_topk": op5_topk, "op8_simhash": op8_simhash}
 
 
 def oracle_sql() -> dict[str, str]:
