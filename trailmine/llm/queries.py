@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import cap_filters, metric_search, packing, simhash
+from . import cap_filters, metric_search, packing, simhash, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -40,13 +40,25 @@ def op5_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return metric_search.top_k(spark, rows.select("vec_id", fit.alias("embedding")), F.col("vec_id") % 50 == 0, 5)
 
 
+def _held_out(id_col: str) -> F.Column:
+    """The third of the ids that classifiers learn nothing from."""
+    return F.coalesce(F.crc32(F.col(id_col).cast("string").cast("binary")) % 3 == 1, F.lit(False))
+
+
+def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Toxicity of every document, learned from the labels that are not held out."""
+    docs, labels = _table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels")
+    model = toxicity.fit(docs, labels.where(~_held_out("doc_id")))
+    return toxicity.score(docs, model).select("doc_id", _held_out("doc_id").alias("held_out"), "score", "predicted")
+
+
 def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Fingerprint and component of every document."""
     return simhash.near_duplicates(spark, _table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_embedding_dedup": op1_embedding_dedup, "op3_packing": op3_packing, "op5_topk": op5_topk, "op8_simhash": op8_simhash}
+    return {"op1_embedding_dedup": op1_embedding_dedup, "op3_packing": op3_packing, "op5_topk": op5_topk, "op6_toxicity": op6_toxicity, "op8_simhash": op8_simhash}
 
 
 def oracle_sql() -> dict[str, str]:
