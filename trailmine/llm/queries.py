@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import cap_filters, metric_search, packing, simhash, toxicity
+from . import cap_filters, metric_search, packing, quality, simhash, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -52,13 +52,30 @@ def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.score(docs, model).select("doc_id", _held_out("doc_id").alias("held_out"), "score", "predicted")
 
 
+def graded(labels: DataFrame) -> DataFrame:
+    """The ratings as three grades: 0 low quality, 1 good but toxic, 2 good."""
+    return labels.select("doc_id", F.when(F.col("quality") == 0, 0).when(F.col("toxic") == 1, 1).when((F.col("quality") == 1) & (F.col("toxic") == 0), 2).alias("grade"))
+
+
+def quality_model(docs: DataFrame, labels: DataFrame) -> quality.Model:
+    """Fitted on the ratings of the two thirds of the ids that are not held out."""
+    return quality.fit(docs, graded(labels.where(~_held_out("doc_id"))), 3)
+
+
+def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Expected grade, tail probabilities and acceptance of every document."""
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
+    out = quality.score(docs, quality_model(docs, _table(spark, sf_dir, "labels")))
+    return out.select("doc_id", _held_out("doc_id").alias("held_out"), "expected_grade", F.col("tail")[0].alias("p_good"), F.col("tail")[1].alias("p_clean"), "accepted")
+
+
 def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Fingerprint and component of every document."""
     return simhash.near_duplicates(spark, _table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_embedding_dedup": op1_embedding_dedup, "op3_packing": op3_packing, "op5_topk": op5_topk, "op6_toxicity": op6_toxicity, "op8_simhash": op8_simhash}
+    return {"op1_embedding_dedup": op1_embedding_dedup, "op3_packing": op3_packing, "op5_topk": op5_topk, "op6_toxicity": op6_toxicity, "op7_quality": op7_quality, "op8_simhash": op8_simhash}
 
 
 def oracle_sql() -> dict[str, str]:
