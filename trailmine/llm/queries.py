@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import cap_filters, lines, metric_search, packing, quality, simhash, toxicity
+from . import cap_filters, lines, metric_search, mixing, packing, quality, simhash, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -80,8 +80,27 @@ def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", F.col("_lines").cast("long").alias("n_lines"), F.col("_dropped").cast("long").alias("n_dropped"), F.length("text").cast("long").alias("n_chars"), F.sha2(F.col("text").cast("binary"), 256).alias("kept_sha256"))
 
 
+#: Shares of the tokens that the mix aims at.
+TARGETS = {"en": 0.5, "de": 0.2, "fr": 0.2, "es": 0.1}
+
+
+def mixing_model(spark: SparkSession, docs: DataFrame, all_docs: DataFrame, labels: DataFrame) -> mixing.Model:
+    """Domains are languages, as known for the rated documents; fitted to mix docs."""
+    rated = all_docs.select("doc_id", F.col("lang").alias("domain")).join(labels.select("doc_id").distinct(), "doc_id", "left_semi")
+    return mixing.fit(spark, docs, rated, TARGETS)
+
+
+def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Posteriors and rate of every document."""
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
+    model = mixing_model(spark, docs, docs, _table(spark, sf_dir, "labels"))
+    out = mixing.with_rates(docs, model)
+    shares = [F.round(F.col("_posterior")[i], 9).alias(f"p_{d}") for i, d in enumerate(model.domains)]
+    return out.select("doc_id", F.col("_tokens").alias("n_tokens"), *shares, F.col("_rate").alias("rate"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_embedding_dedup": op1_embedding_dedup, "op3_packing": op3_packing, "op5_topk": op5_topk, "op6_toxicity": op6_toxicity, "op7_quality": op7_quality, "op8_simhash": op8_simhash, "op9_line_dedup": op9_line_dedup}
+    return {"op1_embedding_dedup": op1_embedding_dedup, "op3_packing": op3_packing, "op5_topk": op5_topk, "op6_toxicity": op6_toxicity, "op7_quality": op7_quality, "op8_simhash": op8_simhash, "op9_line_dedup": op9_line_dedup, "op10_mixing": op10_mixing}
 
 
 def oracle_sql() -> dict[str, str]:
