@@ -40,6 +40,8 @@ BOOK = 512
 #: Height of the caps in standard deviations of a random direction's inner product.
 HEIGHT = 3.7
 BLOCK_ROWS = 2048
+#: Buckets of up to so many rows are looked through together first.
+SMALL = 8
 
 
 class ProductCode:
@@ -146,19 +148,27 @@ def near_duplicates(spark: SparkSession, df: DataFrame, threshold: float = 0.98,
     dealt = dealt.join(vectors, ["rid", "label"]).select("key", "f", "rid", "upper", "own", "v", "weight", "filters")
 
     def verify(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for b in whole_groups(batches, "key"):
-            cuts, out = group_bounds(b["key"].to_numpy()), []
-            for at, to in zip(cuts, cuts[1:], strict=False):
-                if to - at < 2:
-                    continue
-                g = b.iloc[at:to]
-                x = _unit(g["v"])
-                side = g["upper"].to_numpy(dtype=bool)
-                if not g["own"].iat[0] and (side.all() or not side.any()):
-                    continue  # the other block is empty
-                out.append(_partials(g["rid"].to_numpy(), x, g["weight"].to_numpy(dtype=np.int64), g["filters"].tolist(), int(g["f"].iat[0]), side, threshold))
-            if out:
-                yield pd.concat(out, ignore_index=True)
+        for group in whole_groups(batches, "key"):
+            for _, b in group.groupby(group["v"].map(len), sort=False):
+                yield from looked_through(b)
+
+    def looked_through(b: pd.DataFrame) -> Iterator[pd.DataFrame]:
+        key, x, out = b["key"].to_numpy(), _unit(b["v"]), []
+        cuts = group_bounds(key)
+        size = np.diff(cuts)
+        busy = size > SMALL
+        for step in range(1, SMALL):  # small groups: all of the batch's pairs so many rows apart at a time
+            i = np.flatnonzero(key[step:] == key[:-step])
+            i = i[np.einsum("ij,ij->i", x[i], x[i + step]) >= threshold - 1e-9]
+            busy[np.searchsorted(cuts, i, side="right") - 1] = True
+        for at, to in zip(cuts[:-1][busy], cuts[1:][busy], strict=True):
+            g = b.iloc[at:to]
+            side = g["upper"].to_numpy(dtype=bool)
+            if not g["own"].iat[0] and (side.all() or not side.any()):
+                continue  # the other block is empty
+            out.append(_partials(g["rid"].to_numpy(), x[at:to], g["weight"].to_numpy(dtype=np.int64), g["filters"].tolist(), int(g["f"].iat[0]), side, threshold))
+        if out:
+            yield pd.concat(out, ignore_index=True)
 
     found = scratch.keep(by_key(dealt, "key").mapInPandas(verify, "rid long, links long, low long"), "found")
     links = found.groupBy("rid").agg(F.sum("links").alias("links"))
