@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import contextlib
 import shutil
 import tempfile
 import uuid
@@ -28,6 +29,18 @@ def shared_folder(spark: SparkSession) -> str:
     return f"file://{folder}"
 
 
+@contextlib.contextmanager
+def _no_shuffle_files_left(spark: SparkSession) -> Iterator[None]:
+    """While a table is written; once it is there, nothing reads the shuffles that made it."""
+    key = "spark.sql.shuffleDependency.fileCleanup.enabled"
+    before = spark.conf.get(key, "false")
+    spark.conf.set(key, "true")
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)
+
+
 class Scratch:
     """Tables written to the shared folder: they cut lineage, and any executor can read them after a loss.
 
@@ -43,7 +56,8 @@ class Scratch:
     def keep(self, df: DataFrame, name: str) -> DataFrame:
         """df, written once and read back; a table of the same name is replaced only after that."""
         path = f"{self.root}/{name}-{uuid.uuid4().hex[:8]}"
-        df.write.parquet(path)
+        with _no_shuffle_files_left(self.spark):
+            df.write.parquet(path)
         old = self.paths.get(name)
         self.paths[name] = path
         if old:
