@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import cap_filters, lines, metric_search, mixing, packing, quality, simhash, toxicity
+from . import cap_filters, licences, lines, metric_search, mixing, packing, quality, simhash, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -26,6 +26,13 @@ def op1_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return cap_filters.near_duplicates(spark, _table(spark, sf_dir, "embeddings"))
 
 
+def op2_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Licence of every document, its own or its directory's; a document's path is source/id div 1000/id div 100/id."""
+    path = F.concat_ws("/", F.col("source"), F.expr("doc_id div 1000"), F.expr("doc_id div 100"), F.col("doc_id"))
+    out = licences.scan(spark, _table(spark, sf_dir, "documents"), path=path)
+    return out.withColumn("cosine", F.round("cosine", 6))
+
+
 def op3_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Place of every piece of every document in sequences of 4096 tokens."""
     return packing.pack(spark, _table(spark, sf_dir, "documents"), word_tokenizer())
@@ -100,7 +107,7 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_embedding_dedup": op1_embedding_dedup, "op3_packing": op3_packing, "op5_topk": op5_topk, "op6_toxicity": op6_toxicity, "op7_quality": op7_quality, "op8_simhash": op8_simhash, "op9_line_dedup": op9_line_dedup, "op10_mixing": op10_mixing}
+    return {"op1_embedding_dedup": op1_embedding_dedup, "op2_licences": op2_licences, "op3_packing": op3_packing, "op5_topk": op5_topk, "op6_toxicity": op6_toxicity, "op7_quality": op7_quality, "op8_simhash": op8_simhash, "op9_line_dedup": op9_line_dedup, "op10_mixing": op10_mixing}
 
 
 def oracle_sql() -> dict[str, str]:
