@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import cap_filters, licences, lines, metric_search, mixing, packing, quality, simhash, toxicity
+from . import cap_filters, licences, lines, metric_search, mixing, packing, quality, repeats, simhash, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -38,6 +38,11 @@ def op3_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(spark, _table(spark, sf_dir, "documents"), word_tokenizer())
 
 
+def op4_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What is left of every document without bytes of 400-byte strings that occur again."""
+    return repeats.deduplicate(spark, _table(spark, sf_dir, "documents"))
+
+
 def op5_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The five highest integer inner products of every fiftieth vector."""
     rows = _table(spark, sf_dir, "embeddings")
@@ -107,7 +112,7 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_embedding_dedup": op1_embedding_dedup, "op2_licences": op2_licences, "op3_packing": op3_packing, "op5_topk": op5_topk, "op6_toxicity": op6_toxicity, "op7_quality": op7_quality, "op8_simhash": op8_simhash, "op9_line_dedup": op9_line_dedup, "op10_mixing": op10_mixing}
+    return {"op1_embedding_dedup": op1_embedding_dedup, "op2_licences": op2_licences, "op3_packing": op3_packing, "op4_repeats": op4_repeats, "op5_topk": op5_topk, "op6_toxicity": op6_toxicity, "op7_quality": op7_quality, "op8_simhash": op8_simhash, "op9_line_dedup": op9_line_dedup, "op10_mixing": op10_mixing}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -36,7 +36,7 @@ from .shared import Scratch, text_or_empty
 
 LENGTH = 400
 GRAM = 128
-CELLS = 6
+CELLS = 12
 BATCHES = 4
 BROADCAST_ROWS = 100_000
 #: Windows of one piece of work; places within it take 24 bits.
@@ -189,3 +189,149 @@ def repeated_anchors(spark: SparkSession, scratch: Scratch, df: DataFrame, text_
         again = keys if again is None else again.unionByName(keys)
     again = scratch.keep(again.distinct(), "again")
     return found.join(_maybe_broadcast(again), "k", "left_semi").groupBy("h", "g").agg(F.sort_array(F.collect_set("p")).alias("places"))
+
+
+def _with_text(df: DataFrame, named: DataFrame, text_col: str, length: int) -> DataFrame:
+    """named with each text; where few texts are named, the others are left out before any row moves."""
+    texts = _texts(df, text_col, length)
+    keys = named.select("h", "g").distinct()
+    if named.count() <= BROADCAST_ROWS:
+        texts = texts.join(F.broadcast(keys), ["h", "g"], "left_semi")
+    return texts.join(named.hint("shuffle_hash"), ["h", "g"])
+
+
+def _cell_width(length: int, gram: int, cells: int) -> int:
+    return -(-(length - gram + 1) // cells)
+
+
+def _regions(length: int, gram: int, cells: int):
+    """Stage: for each repeated anchor, the fingerprint of its windows' union, and those of its cells."""
+    width, most = _cell_width(length, gram, cells), length - gram
+
+    def stage(rows: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        seen: set = set()
+        for b in rows:
+            for r in _once(b, seen):
+                t = Prints(r.text.encode("utf-8", "surrogatepass"))
+                k, p, s0, s1 = anchors(t, length, gram)
+                here = np.isin(p, np.asarray(r.places))
+                k, p, s0, s1 = k[here], p[here], s0[here], s1[here]
+                lo, hi = (p - s1) // width, (p - s0) // width
+                count = hi - lo + 1
+                at = np.repeat(np.arange(len(p)), count)
+                j = np.arange(len(at)) - np.repeat(np.cumsum(count) - count, count) + lo[at]
+                near, far = j * width, np.minimum((j + 1) * width - 1, most)  # offsets from a window's start to its anchor
+                name = (j.astype(np.uint64) + _U(1)) * _U(0x9E3779B97F4A7C15)
+                core = t.of(p[at] - near, p[at] - far + length) ^ name
+                a, z = p[at] - far, p[at] - near + length
+                whole = (a >= 0) & (z <= t.n)
+                hull = _mixed(t.of(np.maximum(a, 0), np.minimum(z, t.n)) ^ name)
+                own = np.array([r.h, r.g], np.int64).view(np.uint64)
+                hull[~whole] = _mixed(_mixed(own[0] ^ name[~whole]) + own[1] + p[at][~whole].astype(np.uint64) * _U(3))  # equal to none
+                region = _mixed(t.of(s0, s1 + length) ^ _mixed((p - s0).astype(np.uint64) * _U(1 << 20) + (s1 - s0).astype(np.uint64)))
+                cut = np.cumsum(count)[:-1]
+                yield pd.DataFrame({"k": k.view(np.int64), "region": region.view(np.int64), "h": r.h, "g": r.g, "p": p.astype(np.int32), "s0": s0.astype(np.int32), "s1": s1.astype(np.int32), "j": lo.astype(np.int32), "core": np.split(core.view(np.int64), cut) if len(p) else [], "hull": np.split(hull.view(np.int64), cut) if len(p) else []})
+
+    return stage, "k long, region long, h long, g int, p int, s0 int, s1 int, j int, core array<long>, hull array<long>"
+
+
+def _windows(length: int, gram: int, cells: int):
+    """Stage: the fingerprints of an undecided cell's windows."""
+    width, most = _cell_width(length, gram, cells), length - gram
+
+    def stage(rows: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        seen: set = set()
+        for b in rows:
+            for r in _once(b, seen):
+                t = Prints(r.text.encode("utf-8", "surrogatepass"))
+                k, p, j, s0, s1 = (np.array([c[x] for c in r.cells], np.int64) for x in ("k", "p", "j", "s0", "s1"))
+                a = np.maximum(s0, p - np.minimum((j + 1) * width - 1, most))
+                z = np.minimum(s1, p - j * width)
+                count = z - a + 1
+                at = np.repeat(np.arange(len(p)), count)
+                s = np.arange(len(at)) - np.repeat(np.cumsum(count) - count, count) + a[at]
+                yield pd.DataFrame({"k": k[at], "w": t.of(s, s + length).view(np.int64), "h": r.h, "g": r.g, "s": s.astype(np.int32)})
+
+    return stage, "k long, w long, h long, g int, s int"
+
+
+def covered(spark: SparkSession, scratch: Scratch, df: DataFrame, text_col: str = "text", length: int = LENGTH, gram: int = GRAM, cells: int = CELLS, batches: int = BATCHES) -> DataFrame:
+    """(h, g, spans): per text that occurs once, (first, after last) bytes of its repeated stretches, in any order."""
+    width, most = _cell_width(length, gram, cells), length - gram
+    found = scratch.keep(repeated_anchors(spark, scratch, df, text_col, length, gram, batches), "repeated")
+    scratch.drop("anchors", "again", *[n for n in scratch.paths if n.startswith(("level", "again"))])
+    stage, kind = _regions(length, gram, cells)
+    regions = scratch.keep(_with_text(df, found, text_col, length).mapInPandas(stage, kind), "regions")
+    # Anchors whose windows all occur again with another anchor; one of each such group stands for it from here on.
+    me = F.xxhash64("h", "g", "p", "s0")
+    groups = regions.groupBy("k", "region").agg(F.count("*").alias("n"), F.min(me).alias("stands"))
+    groups = scratch.keep(groups.where("n > 1"), "groups")
+    marked = regions.join(_maybe_broadcast(groups), ["k", "region"], "left")
+    whole = marked.where("n is not null").select("h", "g", F.col("s0").alias("a"), (F.col("s1") + length).alias("b"))
+    rest = marked.where((F.col("n").isNull()) | (me == F.col("stands")))
+    x = rest.select("k", "h", "g", "p", "s0", "s1", F.col("n").isNotNull().alias("done"), "j", F.posexplode(F.arrays_zip("core", "hull")).alias("i", "c"))
+    x = x.select("k", "h", "g", "p", "s0", "s1", "done", (F.col("j") + F.col("i")).alias("j"), "c.core", "c.hull")
+    x = scratch.keep(x, "cells")
+    mine = F.xxhash64("h", "g", "p", "s0", "j")
+    same = x.groupBy("k", "core", "hull").agg(F.count("*").alias("n"), F.min(mine).alias("stands"))
+    cores = same.groupBy("k", "core").agg(F.count("*").alias("kinds"), F.sum("n").alias("all")).where("all > 1")
+    state = scratch.keep(x.join(cores, ["k", "core"]).join(same, ["k", "core", "hull"]), "states")
+    first, last = F.greatest("s0", F.col("p") - F.least((F.col("j") + 1) * width - 1, F.lit(most))), F.least("s1", F.col("p") - F.col("j") * width)
+    cells_done = state.where("n > 1 and not done").select("h", "g", first.alias("a"), (last + length).alias("b"))
+    open_cells = state.where((F.col("kinds") > 1) & (mine == F.col("stands")))
+    named = open_cells.groupBy("h", "g").agg(F.collect_list(F.struct("k", "p", "j", "s0", "s1")).alias("cells"))
+    stage, kind = _windows(length, gram, cells)
+    single = scratch.keep(_with_text(df, scratch.keep(named, "open"), text_col, length).mapInPandas(stage, kind), "windows")
+    again = single.groupBy("k", "w").agg(F.count("*").alias("n")).where("n > 1").select("k", "w")
+    again = scratch.keep(again, "again windows")
+    windows = single.join(_maybe_broadcast(again), ["k", "w"], "left_semi").select("h", "g", F.col("s").alias("a"), (F.col("s") + length).alias("b"))
+    every = whole.unionByName(cells_done).unionByName(windows)
+    return every.groupBy("h", "g").agg(F.collect_set(F.struct("a", "b")).alias("spans"))
+
+
+def remove(raw: bytes, spans: list) -> tuple[bytes, list[tuple[int, int]]]:
+    """What is left of a text, and the maximal removed runs."""
+    runs: list[list[int]] = []
+    for a, b in sorted(spans):
+        if runs and a <= runs[-1][1]:
+            runs[-1][1] = max(b, runs[-1][1])
+        else:
+            runs.append([a, b])
+    kept, at = [], 0
+    for a, b in runs:
+        kept.append(raw[at:a])
+        at = b
+    return b"".join([*kept, raw[at:]]), [tuple(x) for x in runs]
+
+
+def deduplicate(spark: SparkSession, df: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, gram: int = GRAM, cells: int = CELLS, batches: int = BATCHES, with_bytes: bool = False) -> DataFrame:
+    """(id_col, n_bytes, n_removed, n_spans, kept_sha256[, runs, kept]) of each row."""
+    scratch = Scratch(spark, "repeats")
+    text = text_or_empty(F.col(text_col))
+    rows = df.select(F.col(id_col).alias("id"), text.alias("text")).select("id", F.xxhash64("text").alias("h"), F.hash("text").alias("g"), F.octet_length("text").cast("long").alias("n_bytes"), F.sha2(F.col("text").cast("binary"), 256).alias("sha"))
+    rows = scratch.keep(rows, "rows")
+    copies = scratch.keep(rows.where(F.col("n_bytes") >= length).groupBy("h", "g").agg(F.count("*").alias("n")).where("n > 1").select("h", "g", F.lit(True).alias("copied")), "copies")
+    spans = covered(spark, scratch, df, text_col, length, gram, cells, batches).join(copies, ["h", "g"], "left_anti")
+    spans = scratch.keep(spans, "spans")
+    scratch.drop("repeated", "regions", "groups", "cells", "states", "open", "windows", "again windows")
+
+    def cut(batches_: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        seen: set = set()
+        for b in batches_:
+            out = []
+            for r in _once(b, seen):
+                raw = r.text.encode("utf-8", "surrogatepass")
+                kept, runs = remove(raw, [(s["a"], s["b"]) for s in r.spans])
+                out.append((r.h, r.g, len(raw) - len(kept), len(runs), hashlib.sha256(kept).hexdigest(), [{"a": a, "b": b} for a, b in runs], kept))
+            made = pd.DataFrame(out, columns=["h", "g", "n_removed", "n_spans", "kept_sha256", "runs", "kept"])
+            yield made if with_bytes else made.drop(columns=["runs", "kept"])
+
+    done = _with_text(df, spans, text_col, length).mapInPandas(cut, "h long, g int, n_removed long, n_spans long, kept_sha256 string" + ", runs array<struct<a int, b int>>, kept binary" * with_bytes)
+    done = scratch.keep(done.dropDuplicates(["h", "g"]), "done")
+    out = rows.join(done, ["h", "g"], "left").join(copies, ["h", "g"], "left")
+    empty = hashlib.sha256(b"").hexdigest()
+    more = []
+    if with_bytes:
+        runs = F.when(F.col("copied"), F.array(F.struct(F.lit(0).alias("a"), F.col("n_bytes").cast("int").alias("b")))).otherwise(F.coalesce("runs", F.array().cast("array<struct<a int, b int>>")))
+        more = [runs.alias("runs"), F.when(F.col("copied"), F.lit(b"")).otherwise(F.col("kept")).alias("kept")]
+    return out.select(F.col("id").alias(id_col), "n_bytes", F.when(F.col("copied"), F.col("n_bytes")).otherwise(F.coalesce("n_removed", F.lit(0))).cast("long").alias("n_removed"), F.when(F.col("copied"), 1).otherwise(F.coalesce("n_spans", F.lit(0))).cast("long").alias("n_spans"), F.when(F.col("copied"), empty).otherwise(F.coalesce("kept_sha256", "sha")).alias("kept_sha256"), *more)
