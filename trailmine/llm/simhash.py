@@ -116,35 +116,38 @@ def _bits(block: tuple[int, int]) -> F.Column:
 
 
 def fingerprints(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = SHINGLE_WORDS) -> DataFrame:
-    """(id, fp): fp as a signed long; one row per input row."""
-    rows = df.select(F.col(id_col).cast("long").alias("id"), text_or_empty(F.col(text_col)).alias("text"))
+    """(id, tkey, fp): fp as a signed long, tkey a hash of the text; one row per input row."""
+    rows = df.select(F.col(id_col).cast("long").alias("id"), text_or_empty(F.col(text_col)).alias("text")).withColumn("tkey", F.xxhash64("text"))
 
     def stage(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
             fp = np.array([fingerprint(t, words) for t in b["text"]], dtype=np.uint64).view(np.int64)
-            yield pd.DataFrame({"id": b["id"].astype("Int64"), "fp": fp})
+            yield pd.DataFrame({"id": b["id"].astype("Int64"), "tkey": b["tkey"], "fp": fp})
 
-    return rows.mapInPandas(stage, "id long, fp long")
+    return rows.mapInPandas(stage, "id long, tkey long, fp long")
 
 
 def link_shards(distinct: DataFrame, radius: int = RADIUS, extra: int = EXTRA, shard_rows: int = SHARD_ROWS) -> DataFrame:
     """Edges (a, b) that connect what lies within the radius: in each shard, each fingerprint with its local root.
 
-    A shard of over shard_rows fingerprints is not searched by one task. At the radius of 2, its
-    fingerprints meet at their common neighbours instead: two values differ in two bits at most if
-    and only if some value differs from each in one at most, so each emits itself and its 64
-    one-bit neighbours as keys, and the least value of a key links all that share it. That is
+    A shard of over shard_rows fingerprints is not searched by one task. At an even radius, its
+    fingerprints meet at their common neighbours instead: two values differ in the radius at most if
+    and only if some value differs from each in half of it at most, so each emits its neighbours
+    within half the radius as keys, and the least value of a key links all that share it. That is
     one aggregate, linear in the shard, with nothing left out.
     """
     blocks = _blocks(radius + extra)
     keys = [F.xxhash64(F.lit(k), *[_bits(blocks[i]) for i in c]) for k, c in enumerate(combinations(range(radius + extra), extra))]
     keyed = distinct.select("fp", F.explode(F.array(*keys)).alias("shard"))
     small, edges = keyed, None
-    if radius == 2:
+    if radius % 2 == 0:
         large = keyed.groupBy("shard").agg(F.count("*").alias("n")).where(F.col("n") > shard_rows).select("shard")
         small = keyed.join(large, "shard", "left_anti")
         crowd = keyed.join(large, "shard", "left_semi").select("fp").distinct()
-        met = crowd.select("fp", F.explode(F.array(F.col("fp"), *[F.col("fp").bitwiseXOR(F.shiftleft(F.lit(1).cast("long"), i)) for i in range(64)])).alias("z"))
+        flips = [sum(1 << i for i in c) for t in range(radius // 2 + 1) for c in combinations(range(64), t)]
+        flips = [m - (1 << 64) if m >> 63 else m for m in flips]
+        masks = F.split(F.lit(",".join(map(str, flips))), ",").cast("array<long>")
+        met = crowd.select("fp", F.explode(masks).alias("m")).select("fp", F.col("fp").bitwiseXOR(F.col("m")).alias("z"))
         least = met.groupBy("z").agg(F.min("fp").alias("b"), F.count("*").alias("n")).where("n > 1")
         edges = met.join(least, "z").select(F.col("fp").alias("a"), "b").where("a != b").distinct()
 
@@ -165,13 +168,31 @@ def link_shards(distinct: DataFrame, radius: int = RADIUS, extra: int = EXTRA, s
     return found.unionByName(edges) if edges is not None else found
 
 
+def _classes(spark: SparkSession, scratch: Scratch, prints: DataFrame, radius: int, extra: int, shard_rows: int) -> DataFrame:
+    """(fp, low, root): of each distinct fingerprint, its smallest id and its component's name."""
+    distinct = prints.groupBy("fp").agg(F.min("id").alias("low"))
+    roots = components(scratch, link_shards(distinct.select("fp"), radius, extra, shard_rows), "a", "b")
+    return distinct.join(roots, distinct.fp == roots.node, "left").select("fp", "low", F.coalesce("root", "fp").alias("root"))
+
+
 def near_duplicates(spark: SparkSession, df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = SHINGLE_WORDS, radius: int = RADIUS, extra: int = EXTRA, shard_rows: int = SHARD_ROWS) -> DataFrame:
     """(id_col, fingerprint, component_id): 16 lowercase hex digits, and the smallest id reachable by links."""
     scratch = Scratch(spark, "simhash")
     prints = scratch.keep(fingerprints(df, id_col, text_col, words), "prints")
-    distinct = prints.groupBy("fp").agg(F.min("id").alias("low"))
-    roots = components(scratch, link_shards(distinct.select("fp"), radius, extra, shard_rows), "a", "b")
-    classes = distinct.join(roots, distinct.fp == roots.node, "left").select("fp", "low", F.coalesce("root", "fp").alias("root"))
+    classes = _classes(spark, scratch, prints.select("id", "fp"), radius, extra, shard_rows)
     lows = classes.groupBy("root").agg(F.min("low").alias("component_id"))
     by_print = classes.join(lows, "root").select("fp", "component_id")
     return prints.join(by_print, "fp").select(F.col("id").alias(id_col), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+def keep_one(spark: SparkSession, df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = SHINGLE_WORDS, radius: int = RADIUS, extra: int = EXTRA, shard_rows: int = SHARD_ROWS) -> DataFrame:
+    """All columns of one row of each component: the smallest id's, a null id only where there is no other."""
+    scratch = Scratch(spark, "simhash")
+    prints = scratch.keep(fingerprints(df, id_col, text_col, words), "prints")
+    classes = scratch.keep(_classes(spark, scratch, prints.select("id", "fp"), radius, extra, shard_rows).select("fp", "root"), "classes")
+    order = F.struct(F.col("id").isNull().alias("none"), "id", "tkey")
+    pick = prints.join(classes, "fp").groupBy("root").agg(F.min(order).alias("o"))
+    pick = scratch.keep(pick.select(F.col("o.id").alias("_pid"), F.col("o.tkey").alias("_ptkey")), "picked")
+    rows = df.withColumn("_tkey", F.xxhash64(text_or_empty(F.col(text_col))))
+    out = rows.join(pick, F.col(id_col).cast("long").eqNullSafe(F.col("_pid")) & (F.col("_tkey") == F.col("_ptkey")), "left_semi")
+    return out.dropDuplicates([id_col, "_tkey"]).drop("_tkey")
