@@ -170,18 +170,47 @@ def _once(b: pd.DataFrame, seen: set) -> Iterator[tuple]:
             yield r
 
 
+def _gathered(parts: Iterator[dict], rows: int = 100_000) -> Iterator[pd.DataFrame]:
+    """Columns of many texts put together, so that few large batches leave a task instead of many small ones."""
+    held: list[dict] = []
+    n = 0
+
+    def flush() -> pd.DataFrame:
+        columns = {}
+        for name in held[0]:
+            if isinstance(held[0][name], list):
+                columns[name] = [x for part in held for x in part[name]]
+            else:
+                columns[name] = np.concatenate([part[name] for part in held])
+        return pd.DataFrame(columns)
+
+    for part in parts:
+        held.append(part)
+        n += len(part["h"])
+        if n >= rows:
+            yield flush()
+            held, n = [], 0
+    if held:
+        yield flush()
+
+
+def _named(r, n: int) -> dict:
+    """The columns that name a text, n times."""
+    return {"h": np.full(n, r.h, np.int64), "g": np.full(n, r.g, np.int32)}
+
+
 def repeated_anchors(spark: SparkSession, scratch: Scratch, df: DataFrame, text_col: str, length: int, gram: int, batches: int) -> DataFrame:
     """(h, g, places): per text, the anchors whose key occurs more than once."""
 
-    def find(rows: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def each(rows: Iterator[pd.DataFrame]) -> Iterator[dict]:
         seen: set = set()
         for b in rows:
             for r in _once(b, seen):
                 k, p, _, _ = anchors(Prints(r.text.encode("utf-8", "surrogatepass")), length, gram)
                 p, i = np.unique(p, return_index=True)
-                yield pd.DataFrame({"k": k[i].view(np.int64), "h": r.h, "g": r.g, "p": p.astype(np.int32)})
+                yield {"k": k[i].view(np.int64), **_named(r, len(p)), "p": p.astype(np.int32)}
 
-    found = _texts(df, text_col, length).mapInPandas(find, "k long, h long, g int, p int")
+    found = _texts(df, text_col, length).mapInPandas(lambda rows: _gathered(each(rows)), "k long, h long, g int, p int")
     found = scratch.keep(found, "anchors")
     index, again = SuffixIndex(scratch), None
     for b in range(batches):
@@ -208,7 +237,7 @@ def _regions(length: int, gram: int, cells: int):
     """Stage: for each repeated anchor, the fingerprint of its windows' union, and those of its cells."""
     width, most = _cell_width(length, gram, cells), length - gram
 
-    def stage(rows: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def each(rows: Iterator[pd.DataFrame]) -> Iterator[dict]:
         seen: set = set()
         for b in rows:
             for r in _once(b, seen):
@@ -230,16 +259,17 @@ def _regions(length: int, gram: int, cells: int):
                 hull[~whole] = _mixed(_mixed(own[0] ^ name[~whole]) + own[1] + p[at][~whole].astype(np.uint64) * _U(3))  # equal to none
                 region = _mixed(t.of(s0, s1 + length) ^ _mixed((p - s0).astype(np.uint64) * _U(1 << 20) + (s1 - s0).astype(np.uint64)))
                 cut = np.cumsum(count)[:-1]
-                yield pd.DataFrame({"k": k.view(np.int64), "region": region.view(np.int64), "h": r.h, "g": r.g, "p": p.astype(np.int32), "s0": s0.astype(np.int32), "s1": s1.astype(np.int32), "j": lo.astype(np.int32), "core": np.split(core.view(np.int64), cut) if len(p) else [], "hull": np.split(hull.view(np.int64), cut) if len(p) else []})
+                if len(p):
+                    yield {"k": k.view(np.int64), "region": region.view(np.int64), **_named(r, len(p)), "p": p.astype(np.int32), "s0": s0.astype(np.int32), "s1": s1.astype(np.int32), "j": lo.astype(np.int32), "core": np.split(core.view(np.int64), cut), "hull": np.split(hull.view(np.int64), cut)}
 
-    return stage, "k long, region long, h long, g int, p int, s0 int, s1 int, j int, core array<long>, hull array<long>"
+    return lambda rows: _gathered(each(rows), 20_000), "k long, region long, h long, g int, p int, s0 int, s1 int, j int, core array<long>, hull array<long>"
 
 
 def _windows(length: int, gram: int, cells: int):
     """Stage: the fingerprints of an undecided cell's windows."""
     width, most = _cell_width(length, gram, cells), length - gram
 
-    def stage(rows: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def each(rows: Iterator[pd.DataFrame]) -> Iterator[dict]:
         seen: set = set()
         for b in rows:
             for r in _once(b, seen):
@@ -250,9 +280,9 @@ def _windows(length: int, gram: int, cells: int):
                 count = z - a + 1
                 at = np.repeat(np.arange(len(p)), count)
                 s = np.arange(len(at)) - np.repeat(np.cumsum(count) - count, count) + a[at]
-                yield pd.DataFrame({"k": k[at], "w": t.of(s, s + length).view(np.int64), "h": r.h, "g": r.g, "s": s.astype(np.int32)})
+                yield {"k": k[at], "w": t.of(s, s + length).view(np.int64), **_named(r, len(s)), "s": s.astype(np.int32)}
 
-    return stage, "k long, w long, h long, g int, s int"
+    return lambda rows: _gathered(each(rows)), "k long, w long, h long, g int, s int"
 
 
 def covered(spark: SparkSession, scratch: Scratch, df: DataFrame, text_col: str = "text", length: int = LENGTH, gram: int = GRAM, cells: int = CELLS, batches: int = BATCHES) -> DataFrame:
