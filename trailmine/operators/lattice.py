@@ -26,7 +26,7 @@ def extend(survivors: DataFrame, i: int) -> DataFrame:
     """Sets of i + 1 places of which every subset of i places survived."""
     left, right = survivors.select(*members(i)), survivors.select(*members(i - 1), F.col(f"p{i}").alias(f"p{i + 1}"))
     df = left.join(right, members(i - 1)) if i > 1 else left.crossJoin(right)
-    return _all_subsets(df.where(F.col(f"p{i}") < F.col(f"p{i + 1}")), survivors, i)
+    return _all_subsets(df.where(F.col(f"p{i}") < F.col(f"p{i + 1}")), survivors, i).select(*members(i + 1))
 
 
 def _all_subsets(df: DataFrame, survivors: DataFrame, i: int, rows: int | None = None) -> DataFrame:
