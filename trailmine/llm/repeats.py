@@ -151,10 +151,6 @@ class SuffixIndex:
         return again
 
 
-def _maybe_broadcast(df: DataFrame) -> DataFrame:
-    return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
-
-
 def _texts(df: DataFrame, text_col: str, length: int) -> DataFrame:
     """(h, g, text) of texts with a window; h and g name a text by its content."""
     return df.select(text_or_empty(F.col(text_col)).alias("text")).where(F.octet_length("text") >= length).select(F.xxhash64("text").alias("h"), F.hash("text").alias("g"), "text")
@@ -217,7 +213,7 @@ def repeated_anchors(spark: SparkSession, scratch: Scratch, df: DataFrame, text_
         keys = index.add(found.where(F.pmod("g", F.lit(batches)) == b).select("k"))
         again = keys if again is None else again.unionByName(keys)
     again = scratch.keep(again.distinct(), "again")
-    return found.join(_maybe_broadcast(again), "k", "left_semi").groupBy("h", "g").agg(F.sort_array(F.collect_set("p")).alias("places"))
+    return found.join(again, "k", "left_semi").groupBy("h", "g").agg(F.sort_array(F.collect_set("p")).alias("places"))
 
 
 def _with_text(df: DataFrame, named: DataFrame, text_col: str, length: int) -> DataFrame:
@@ -233,9 +229,8 @@ def _cell_width(length: int, gram: int, cells: int) -> int:
     return -(-(length - gram + 1) // cells)
 
 
-def _regions(length: int, gram: int, cells: int):
-    """Stage: for each repeated anchor, the fingerprint of its windows' union, and those of its cells."""
-    width, most = _cell_width(length, gram, cells), length - gram
+def _regions(length: int, gram: int):
+    """Stage: for each repeated anchor, the fingerprint of its windows' union and where the anchor lies in it."""
 
     def each(rows: Iterator[pd.DataFrame]) -> Iterator[dict]:
         seen: set = set()
@@ -245,6 +240,27 @@ def _regions(length: int, gram: int, cells: int):
                 k, p, s0, s1 = anchors(t, length, gram)
                 here = np.isin(p, np.asarray(r.places))
                 k, p, s0, s1 = k[here], p[here], s0[here], s1[here]
+                region = _mixed(t.of(s0, s1 + length) ^ _mixed((p - s0).astype(np.uint64) * _U(1 << 20) + (s1 - s0).astype(np.uint64)))
+                yield {"k": k.view(np.int64), "region": region.view(np.int64), **_named(r, len(p)), "p": p.astype(np.int32), "s0": s0.astype(np.int32), "s1": s1.astype(np.int32)}
+
+    return lambda rows: _gathered(each(rows)), "k long, region long, h long, g int, p int, s0 int, s1 int"
+
+
+def _taken(r, column: str, *names: str) -> tuple[np.ndarray, ...]:
+    """Fields of an array of structs as arrays."""
+    return tuple(np.array([c[x] for c in getattr(r, column)], np.int64) for x in names)
+
+
+def _cells(length: int, gram: int, cells: int):
+    """Stage: for each cell of an anchor's windows, the fingerprints of what they have in common (core) and of their union (hull)."""
+    width, most = _cell_width(length, gram, cells), length - gram
+
+    def each(rows: Iterator[pd.DataFrame]) -> Iterator[dict]:
+        seen: set = set()
+        for b in rows:
+            for r in _once(b, seen):
+                t = Prints(r.text.encode("utf-8", "surrogatepass"))
+                k, p, s0, s1, done = _taken(r, "places", "k", "p", "s0", "s1", "done")
                 lo, hi = (p - s1) // width, (p - s0) // width
                 count = hi - lo + 1
                 at = np.repeat(np.arange(len(p)), count)
@@ -257,12 +273,9 @@ def _regions(length: int, gram: int, cells: int):
                 hull = _mixed(t.of(np.maximum(a, 0), np.minimum(z, t.n)) ^ name)
                 own = np.array([r.h, r.g], np.int64).view(np.uint64)
                 hull[~whole] = _mixed(_mixed(own[0] ^ name[~whole]) + own[1] + p[at][~whole].astype(np.uint64) * _U(3))  # equal to none
-                region = _mixed(t.of(s0, s1 + length) ^ _mixed((p - s0).astype(np.uint64) * _U(1 << 20) + (s1 - s0).astype(np.uint64)))
-                cut = np.cumsum(count)[:-1]
-                if len(p):
-                    yield {"k": k.view(np.int64), "region": region.view(np.int64), **_named(r, len(p)), "p": p.astype(np.int32), "s0": s0.astype(np.int32), "s1": s1.astype(np.int32), "j": lo.astype(np.int32), "core": np.split(core.view(np.int64), cut), "hull": np.split(hull.view(np.int64), cut)}
+                yield {"k": k[at], "core": core.view(np.int64), "hull": hull.view(np.int64), **_named(r, len(at)), "p": p[at].astype(np.int32), "s0": s0[at].astype(np.int32), "s1": s1[at].astype(np.int32), "j": j.astype(np.int32), "done": done[at].astype(bool)}
 
-    return lambda rows: _gathered(each(rows), 20_000), "k long, region long, h long, g int, p int, s0 int, s1 int, j int, core array<long>, hull array<long>"
+    return lambda rows: _gathered(each(rows)), "k long, core long, hull long, h long, g int, p int, s0 int, s1 int, j int, done boolean"
 
 
 def _windows(length: int, gram: int, cells: int):
@@ -274,7 +287,7 @@ def _windows(length: int, gram: int, cells: int):
         for b in rows:
             for r in _once(b, seen):
                 t = Prints(r.text.encode("utf-8", "surrogatepass"))
-                k, p, j, s0, s1 = (np.array([c[x] for c in r.cells], np.int64) for x in ("k", "p", "j", "s0", "s1"))
+                k, p, j, s0, s1 = _taken(r, "cells", "k", "p", "j", "s0", "s1")
                 a = np.maximum(s0, p - np.minimum((j + 1) * width - 1, most))
                 z = np.minimum(s1, p - j * width)
                 count = z - a + 1
@@ -290,18 +303,18 @@ def covered(spark: SparkSession, scratch: Scratch, df: DataFrame, text_col: str
     width, most = _cell_width(length, gram, cells), length - gram
     found = scratch.keep(repeated_anchors(spark, scratch, df, text_col, length, gram, batches), "repeated")
     scratch.drop("anchors", "again", *[n for n in scratch.paths if n.startswith(("level", "again"))])
-    stage, kind = _regions(length, gram, cells)
+    stage, kind = _regions(length, gram)
     regions = scratch.keep(_with_text(df, found, text_col, length).mapInPandas(stage, kind), "regions")
     # Anchors whose windows all occur again with another anchor; one of each such group stands for it from here on.
     me = F.xxhash64("h", "g", "p", "s0")
     groups = regions.groupBy("k", "region").agg(F.count("*").alias("n"), F.min(me).alias("stands"))
     groups = scratch.keep(groups.where("n > 1"), "groups")
-    marked = regions.join(_maybe_broadcast(groups), ["k", "region"], "left")
+    marked = regions.join(groups, ["k", "region"], "left")
     whole = marked.where("n is not null").select("h", "g", F.col("s0").alias("a"), (F.col("s1") + length).alias("b"))
     rest = marked.where((F.col("n").isNull()) | (me == F.col("stands")))
-    x = rest.select("k", "h", "g", "p", "s0", "s1", F.col("n").isNotNull().alias("done"), "j", F.posexplode(F.arrays_zip("core", "hull")).alias("i", "c"))
-    x = x.select("k", "h", "g", "p", "s0", "s1", "done", (F.col("j") + F.col("i")).alias("j"), "c.core", "c.hull")
-    x = scratch.keep(x, "cells")
+    rest = rest.groupBy("h", "g").agg(F.collect_list(F.struct("k", "p", "s0", "s1", F.col("n").isNotNull().alias("done"))).alias("places"))
+    stage, kind = _cells(length, gram, cells)
+    x = scratch.keep(_with_text(df, scratch.keep(rest, "rest"), text_col, length).mapInPandas(stage, kind), "cells")
     mine = F.xxhash64("h", "g", "p", "s0", "j")
     same = x.groupBy("k", "core", "hull").agg(F.count("*").alias("n"), F.min(mine).alias("stands"))
     cores = same.groupBy("k", "core").agg(F.count("*").alias("kinds"), F.sum("n").alias("all")).where("all > 1")
@@ -314,7 +327,7 @@ def covered(spark: SparkSession, scratch: Scratch, df: DataFrame, text_col: str
     single = scratch.keep(_with_text(df, scratch.keep(named, "open"), text_col, length).mapInPandas(stage, kind), "windows")
     again = single.groupBy("k", "w").agg(F.count("*").alias("n")).where("n > 1").select("k", "w")
     again = scratch.keep(again, "again windows")
-    windows = single.join(_maybe_broadcast(again), ["k", "w"], "left_semi").select("h", "g", F.col("s").alias("a"), (F.col("s") + length).alias("b"))
+    windows = single.join(again, ["k", "w"], "left_semi").select("h", "g", F.col("s").alias("a"), (F.col("s") + length).alias("b"))
     every = whole.unionByName(cells_done).unionByName(windows)
     return every.groupBy("h", "g").agg(F.collect_set(F.struct("a", "b")).alias("spans"))
 
@@ -343,7 +356,7 @@ def deduplicate(spark: SparkSession, df: DataFrame, id_col: str = "doc_id", text
     copies = scratch.keep(rows.where(F.col("n_bytes") >= length).groupBy("h", "g").agg(F.count("*").alias("n")).where("n > 1").select("h", "g", F.lit(True).alias("copied")), "copies")
     spans = covered(spark, scratch, df, text_col, length, gram, cells, batches).join(copies, ["h", "g"], "left_anti")
     spans = scratch.keep(spans, "spans")
-    scratch.drop("repeated", "regions", "groups", "cells", "states", "open", "windows", "again windows")
+    scratch.drop("repeated", "regions", "groups", "rest", "cells", "states", "open", "windows", "again windows")
 
     def cut(batches_: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         seen: set = set()

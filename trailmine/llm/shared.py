@@ -14,6 +14,9 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: Rows of a batch that goes to a Python worker.
+BATCH_ROWS = 1000
+
 
 def shared_folder(spark: SparkSession) -> str:
     """The folder that the cluster names in spark.checkpoint.dir; a temporary one where it is unset, as in tests."""
@@ -30,15 +33,21 @@ def shared_folder(spark: SparkSession) -> str:
 
 
 @contextlib.contextmanager
-def _no_shuffle_files_left(spark: SparkSession) -> Iterator[None]:
-    """While a table is written; once it is there, nothing reads the shuffles that made it."""
-    key = "spark.sql.shuffleDependency.fileCleanup.enabled"
-    before = spark.conf.get(key, "false")
-    spark.conf.set(key, "true")
+def _while_writing(spark: SparkSession) -> Iterator[None]:
+    """Settings for the writing of a table, and as they were afterwards.
+
+    Once the table is there, nothing reads the shuffles that made it, so their files go. Batches of few
+    rows keep whole texts small in the memory of Python workers.
+    """
+    wanted = {"spark.sql.shuffleDependency.fileCleanup.enabled": "true", "spark.sql.execution.arrow.maxRecordsPerBatch": str(BATCH_ROWS)}
+    before = {k: spark.conf.get(k) for k in wanted}
+    for k, v in wanted.items():
+        spark.conf.set(k, v)
     try:
         yield
     finally:
-        spark.conf.set(key, before)
+        for k, v in before.items():
+            spark.conf.set(k, v)
 
 
 class Scratch:
@@ -56,7 +65,7 @@ class Scratch:
     def keep(self, df: DataFrame, name: str) -> DataFrame:
         """df, written once and read back; a table of the same name is replaced only after that."""
         path = f"{self.root}/{name}-{uuid.uuid4().hex[:8]}"
-        with _no_shuffle_files_left(self.spark):
+        with _while_writing(self.spark):
             df.write.parquet(path)
         old = self.paths.get(name)
         self.paths[name] = path
