@@ -33,7 +33,7 @@ SAMPLE_ROWS = 8000
 SAMPLE_CHARS = 20_000
 ROUNDS = 150
 RIDGE = 1e-3
-REMEMBERED = 1 << 19
+REMEMBERED = 1 << 18
 MARKS = ".,!?*$#&%|:;\"'()[]{}<>"
 
 
