@@ -11,7 +11,7 @@ from trailmine.schema import POSTS, MiningStats, PlaceSetQuery
 from trailmine.sources import corpus, fixtures
 
 AB = ("a", "b")
-WAYS = [dict(method="scan"), dict(method="postings"), dict(method="postings", counting="vertical"), dict(method="postings", refine="end"), dict(method="postings", filter_by="cover"), dict(method="probe"), dict(method="pyramid"), dict(method="pyramid", traversal="best_first")]
+WAYS = [dict(method="scan"), dict(method="postings"), dict(method="postings", counting="vertical"), dict(method="postings", refine="end"), dict(method="postings", filter_by="cover"), dict(method="probe"), dict(method="pyramid"), dict(method="pyramid", traversal="level")]
 
 
 def rows(df):

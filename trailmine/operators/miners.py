@@ -23,7 +23,7 @@ def _eligible(posts: DataFrame, evidence: DataFrame | None, q: PlaceSetQuery) ->
     return ev.eligible_users(posts, q.keywords)
 
 
-def gather(posts: DataFrame, places: DataFrame, q: PlaceSetQuery, method: str, index=None, stats: MiningStats | None = None, sigma: int = 1, traversal: str = "level") -> DataFrame:
+def gather(posts: DataFrame, places: DataFrame, q: PlaceSetQuery, method: str, index=None, stats: MiningStats | None = None, sigma: int = 1, traversal: str = "auto") -> DataFrame:
     """The method's evidence (user_id, place_id, mask, elig), written once and read at every level."""
     stats = stats if stats is not None else MiningStats()
     if method == "postings":
@@ -65,7 +65,7 @@ def _scan(posts: DataFrame, places: DataFrame, q: PlaceSetQuery, sigma: int, fil
     return found
 
 
-def mine(posts: DataFrame, places: DataFrame, q: PlaceSetQuery, method: str = "postings", index=None, filter_by: str = "eligible_cover", refine: str = "inline", counting: str = "horizontal", traversal: str = "level", sigma: int | None = None, raise_to: int | None = None, evidence: DataFrame | None = None, max_rows_per_level: int | None = None) -> MiningResult:
+def mine(posts: DataFrame, places: DataFrame, q: PlaceSetQuery, method: str = "postings", index=None, filter_by: str = "eligible_cover", refine: str = "inline", counting: str = "horizontal", traversal: str = "auto", sigma: int | None = None, raise_to: int | None = None, evidence: DataFrame | None = None, max_rows_per_level: int | None = None) -> MiningResult:
     """Sets of up to m places whose support reaches sigma.
 
     filter_by: cover or eligible_cover prunes. refine: supports are counted with the filter (inline) or

@@ -13,6 +13,9 @@ from ..functions import geo
 from ..plans import cut
 from ..schema import MiningStats
 
+#: Nodes that a walk on the driver may hold.
+DRIVER_NODES = 5000
+
 
 @dataclass
 class Pyramid:
@@ -78,18 +81,15 @@ def bounds(undecided: DataFrame, cover: DataFrame, eps: int, p: Pyramid, level:
     each level, the cells that its rectangle widened by eps meets: an equi-join on (level, cell).
     """
     x1, y1, x2, y2 = _rectangle(level, F.col("cell"), p)
-    parts = []
-    for k in range(level + 1):
-        side = p.side >> k
-        n = (1 << k) - 1
-        lo = lambda v, o, side=side: F.greatest(F.lit(0), F.floor((v - F.lit(eps + o)) / side)).cast("long")
-        hi = lambda v, o, side=side, n=n: F.least(F.lit(n), F.floor((v + F.lit(eps - o)) / side)).cast("long")
-        d = undecided.select("cell", x1.alias("x1"), y1.alias("y1"), x2.alias("x2"), y2.alias("y2"))
-        d = d.withColumn("ix", F.explode(F.sequence(lo(F.col("x1"), p.x0), hi(F.col("x2"), p.x0)))).withColumn("iy", F.explode(F.sequence(lo(F.col("y1"), p.y0), hi(F.col("y2"), p.y0))))
-        parts.append(d.select("cell", "x1", "y1", "x2", "y2", F.lit(k).alias("k"), geo.morton(F.col("ix"), F.col("iy"), p.levels).alias("other")))
-    look = parts[0]
-    for d in parts[1:]:
-        look = look.unionByName(d)
+    d = undecided.select("cell", x1.alias("x1"), y1.alias("y1"), x2.alias("x2"), y2.alias("y2"))
+    d = d.withColumn("k", F.explode(F.sequence(F.lit(0), F.lit(level)))).withColumn("side", F.expr(f"shiftright({p.side}L, k)")).withColumn("top", F.expr("shiftleft(1L, k) - 1"))
+
+    def span(low: str, high: str, origin: int) -> Column:
+        first = F.greatest(F.lit(0).cast("long"), F.floor((F.col(low) - F.lit(eps + origin)) / F.col("side")).cast("long"))
+        return F.explode(F.sequence(first, F.least(F.col("top"), F.floor((F.col(high) + F.lit(eps - origin)) / F.col("side")).cast("long"))))
+
+    d = d.withColumn("ix", span("x1", "x2", p.x0)).withColumn("iy", span("y1", "y2", p.y0))
+    look = d.select("cell", "x1", "y1", "x2", "y2", "k", geo.morton(F.col("ix"), F.col("iy"), p.levels).alias("other"))
     c = cover.select(F.col("level").alias("k"), F.col("cell").alias("other"), "a")
     met = look.join(c, ["k", "other"])
     ox1, oy1, ox2, oy2 = _rectangle(F.col("k"), F.col("other"), p)
@@ -98,17 +98,20 @@ def bounds(undecided: DataFrame, cover: DataFrame, eps: int, p: Pyramid, level:
     return met.where(dx * dx + dy * dy <= eps * eps).groupBy("cell").agg(F.sum("a").alias("b"))
 
 
-def candidate_places(p: Pyramid, query: Sequence[str], eps: int, sigma: int, stats: MiningStats | None = None, traversal: str = "level", posts: DataFrame | None = None, score: str = "sum") -> DataFrame:
+def candidate_places(p: Pyramid, query: Sequence[str], eps: int, sigma: int, stats: MiningStats | None = None, traversal: str = "auto", posts: DataFrame | None = None, score: str = "sum") -> DataFrame:
     """(place_id, x, y): every place that can have a cover of sigma or more.
 
     All posts near a place of a node lie in cover nodes within eps of the node, and each user who is
     counted there adds one or more to a score, so a node whose scores within eps stay below sigma has
     no such place. The cover is all nodes that were not opened: open, pruned and finished ones.
+
+    level walks all nodes of a level at once; best_first keeps a priority queue on the driver; auto takes
+    the queue for up to DRIVER_NODES nodes, by their counted number, and else walks by level.
     """
     stats = stats if stats is not None else MiningStats()
-    if traversal == "best_first":
-        return _best_first(p, query, eps, sigma, stats, posts, score)
     nodes = cut(scores(p, query, posts, score))
+    if traversal == "best_first" or traversal == "auto" and nodes.count() <= DRIVER_NODES:
+        return _best_first(p, nodes, eps, sigma, stats)
     front = nodes.where("level = 0").select("level", "cell", "a")
     closed = nodes.where("level < 0").select("level", "cell", "a")  # pruned nodes, which stay in the cover
     for level in range(p.levels + 1):
@@ -132,9 +135,9 @@ def candidate_places(p: Pyramid, query: Sequence[str], eps: int, sigma: int, sta
     return p.places.join(front.select("cell"), "cell", "left_semi").select("place_id", "x", "y")
 
 
-def _best_first(p: Pyramid, query: Sequence[str], eps: int, sigma: int, stats: MiningStats, posts: DataFrame | None, score: str) -> DataFrame:
-    """The same with a priority queue over the collected node table; for small pyramids and for tests."""
-    table = {(r["level"], r["cell"]): r["a"] for r in scores(p, query, posts, score).collect()}
+def _best_first(p: Pyramid, nodes: DataFrame, eps: int, sigma: int, stats: MiningStats) -> DataFrame:
+    """The same with a priority queue over the collected node table; for small pyramids."""
+    table = {(r["level"], r["cell"]): r["a"] for r in nodes.collect()}
 
     def rect(level, cell):
         ix = sum((cell >> 2 * i & 1) << i for i in range(p.levels))

@@ -331,7 +331,7 @@ _mine_query("frequent_postings", Q2, _e, _e_sql(_frequent(Q2)))
 _mine_query("frequent_postings_bitmap", Q2, _e, _e_sql(_frequent(Q2)), counting="vertical")
 _mine_query("frequent_probe", Q2, _e, _e_sql(_frequent(Q2)), method="probe")
 _mine_query("frequent_pyramid", Q2, _e, _e_sql(_frequent(Q2)), method="pyramid")
-_mine_query("frequent_pyramid_best_first", Q2, _e, _e_sql(_frequent(Q2)), method="pyramid", traversal="best_first")
+_mine_query("frequent_pyramid_by_level", Q2, _e, _e_sql(_frequent(Q2)), method="pyramid", traversal="level")
 _mine_query("frequent_cover_filter", Q2, _e, _e_sql(_frequent(Q2)), filter_by="cover")
 _mine_query("frequent_refine_end", Q2, _e, _e_sql(_frequent(Q2)), refine="end")
 _mine_query("frequent_events_3kw", Q3, _e, _e_sql(_frequent(Q3), Q3))
@@ -525,7 +525,7 @@ def copresence_fpgrowth(spark, d):
 @query("copresence_sequences")
 def copresence_sequences(spark, d):
     po, pl = _e(spark, d)
-    return baselines.copresence_sequences(locality.local_pairs(po, pl, 40), _share(po, 6000), 2)
+    return baselines.copresence_sequences(locality.local_pairs(po, pl, 100), _share(po, 7000), 2)
 
 
 @query("copresence_next_place", f"WITH {E_POSTS}, {_near()}, v AS (SELECT user_id, ts, post_id, min(place_id) AS place_id FROM local GROUP BY ALL), w AS (SELECT place_id, lead(place_id) OVER (PARTITION BY user_id ORDER BY ts, post_id) AS next_place FROM v), c AS (SELECT place_id, next_place, count(*) AS moves FROM w WHERE next_place <> place_id GROUP BY ALL), r AS (SELECT *, row_number() OVER (PARTITION BY place_id ORDER BY moves DESC, next_place) AS r FROM c) SELECT place_id, next_place, moves FROM r WHERE r = 1")
