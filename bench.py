@@ -14,8 +14,8 @@ from trailmine.session import get_spark
 from trailmine.sources import corpus
 
 HEADLINE = (
-    "corpus_orders", "local_pairs_grid", "edge_strength", "measure_sets", "frequent_postings", "frequent_probe", "frequent_pyramid", "frequent_orders_2kw", "frequent_orders_3kw",
-    "topk_postings", "topk_orders_3kw", "popularity_topn", "proximity_diameter", "copresence_sets", "keyword_sets_top20_3", "survivor_ratio", "users_rollup", "trail_within_hour",
+    "corpus_orders", "local_pairs_grid", "edge_strength", "measure_sets", "frequent_orders_2kw", "frequent_orders_4kw", "frequent_orders_pyramid", "frequent_near_place",
+    "topk_postings", "popularity_topn", "proximity_diameter", "copresence_sets", "keyword_sets_top20_3", "survivor_ratio", "users_rollup", "trail_within_hour",
 )
 
 

@@ -84,7 +84,10 @@ def run(evidence: DataFrame, m: int, sigma: int, full: int, filter_by: str = "el
         more = base.select("user_id", F.col("p1").alias(f"p{i + 1}"), F.col("mask").alias("_m"))
         grown = grown.join(more, "user_id").where(F.col(f"p{i}") < F.col(f"p{i + 1}"))
         grown = grown.select("user_id", *members(i + 1), F.col("mask").bitwiseOR(F.col("_m")).alias("mask"), "elig")
-        grown = cut(_all_subsets(grown, survivors, i, n) if i > 1 else grown)
+        grown = _all_subsets(grown, survivors, i, n) if i > 1 else grown
+        if i + 1 == m and max_rows_per_level is None:
+            continue  # the last level is only counted: its rows go straight into the aggregate
+        grown = cut(grown)
         rows = grown.count()
         stats.rows_grown.append(rows)
         if max_rows_per_level is not None and rows > max_rows_per_level:
