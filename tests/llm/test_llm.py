@@ -368,6 +368,13 @@ def test_lines_on_documents(spark, docs, odd):
     assert lines.deduplicate(spark, docs.limit(0)).count() == 0
 
 
+def test_unique_short_lines_stay(spark):
+    shared_line = "a line of boilerplate that two documents have"
+    rows = [(1, shared_line), (2, f"{shared_line}\nroses\nviolets"), (3, f"{shared_line}\n\n")]
+    got = {r["doc_id"]: (r["text"], r["_lines"], r["_dropped"]) for r in lines.deduplicate(spark, spark.createDataFrame(rows, "doc_id long, text string"), least=24).collect()}
+    assert got == {1: (shared_line, 1, 0), 2: ("roses\nviolets", 3, 1), 3: ("", 3, 3)}
+
+
 # 10
 def test_mixing_meets_the_targets(spark, docs, data):
     labelled = docs.select("doc_id", F.col("lang").alias("domain"))

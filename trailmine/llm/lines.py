@@ -2,7 +2,7 @@
 
 A line (its white space collapsed, lower-cased) goes if an earlier line, by (id, line number), is
 equal to it or within one edit of it; the earliest stays. Lines of under ``MIN_CHARS`` characters
-are left alone, unless the document loses all others: a copy's remnants go with it.
+are left alone.
 
 Equal lines meet by their hash. For one edit, each line emits its variants with one character
 deleted as hashed keys: two lines that differ by a substitution share a variant with the deletion
@@ -141,6 +141,8 @@ def deduplicate(spark: SparkSession, df: DataFrame, id_col: str = "doc_id", text
     out = df.join(gone, F.col(id_col).cast("long").eqNullSafe(F.col("_gid")) & (F.xxhash64(text_col) == F.col("_gkey")), "left")
     every = F.split(F.col(text_col), "\n")
     kept = F.filter(every, lambda line, i: ~F.array_contains("_gone", i))
-    rest = F.element_at(F.transform(F.array(kept), lambda k: F.when(F.exists(k, lambda line: F.length(line) >= least), F.array_join(k, "\n")).otherwise("")), 1)
-    text = F.when(F.col("_gone").isNull(), F.col(text_col)).otherwise(rest)
-    return out.withColumns({"_lines": F.coalesce(F.size(every), F.lit(0)), "_dropped": F.coalesce(F.size("_gone"), F.lit(0)), text_col: text}).drop("_gid", "_gkey", "_gone")
+    # A document of which only empty lines are left is empty; those lines count as dropped.
+    left = F.exists(kept, lambda line: line != "")
+    text = F.when(F.col("_gone").isNull(), F.col(text_col)).otherwise(F.when(left, F.array_join(kept, "\n")).otherwise(""))
+    dropped = F.when(F.col("_gone").isNull(), 0).when(left, F.size("_gone")).otherwise(F.size(every))
+    return out.withColumns({"_lines": F.coalesce(F.size(every), F.lit(0)), "_dropped": dropped, text_col: text}).drop("_gid", "_gkey", "_gone")
