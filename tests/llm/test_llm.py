@@ -375,6 +375,17 @@ def test_unique_short_lines_stay(spark):
     assert got == {1: (shared_line, 1, 0), 2: ("roses\nviolets", 3, 1), 3: ("", 3, 3)}
 
 
+def test_short_lines_take_part(spark):
+    texts = ["Home\nRead more\nA first unique line", "home\nRead  mare\nroses\n\nab", "Home\nx\nac", "y\n \nviolets", "Read more", "b\nabc\nread mor"]
+    got = {r["doc_id"]: r["text"] for r in lines.deduplicate(spark, spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    assert got == {0: texts[0], 1: "roses\n\nab", 2: "x", 3: " \nviolets", 4: "", 5: ""}
+    rnd = random.Random(3)
+    rows = [(i, "\n".join("".join(rnd.choice("abcdef ") for _ in range(rnd.choice([0, 1, 2, 3, 4, 5, 8, 23, 24, 25]))) for _ in range(3))) for i in range(60)]
+    rows += [(i + 60, t[:-1] + "g") for i, t in rows] + [(i + 120, t[:9] + t[10:]) for i, t in rows]
+    got = {r["doc_id"]: r["text"] for r in lines.deduplicate(spark, spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == without_lines(rows, 1)
+
+
 # 10
 def test_mixing_meets_the_targets(spark, docs, data):
     labelled = docs.select("doc_id", F.col("lang").alias("domain"))

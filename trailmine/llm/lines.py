@@ -1,8 +1,7 @@
 """Line deduplication by deletion neighbourhoods, in DataFrame functions only.
 
 A line (its white space collapsed, lower-cased) goes if an earlier line, by (id, line number), is
-equal to it or within one edit of it; the earliest stays. Lines of under ``MIN_CHARS`` characters
-are left alone.
+equal to it or within one edit of it; the earliest stays. All lines that are not blank take part.
 
 Equal lines meet by their hash. For one edit, each line emits its variants with one character
 deleted as hashed keys: two lines that differ by a substitution share a variant with the deletion
@@ -28,7 +27,7 @@ from pyspark.sql import functions as F
 
 from .shared import Scratch
 
-MIN_CHARS = 24
+MIN_CHARS = 1
 BROADCAST_ROWS = 100_000
 #: Pieces of a line of which one may hold the edit.
 BLOCKS = 8
@@ -59,17 +58,17 @@ def _place() -> Column:
     return F.coalesce(F.col("id").cast("decimal(20,0)"), F.lit(str(-(1 << 63) - 1)).cast("decimal(20,0)")) * F.lit(1 << 31).cast("decimal(11,0)") + F.col("pos")
 
 
-def _half_keys(least: int) -> list[Column]:
+def _half_keys() -> list[Column]:
     """Four keys of a line: if two lines are within one edit, one of the keys is the same.
 
     m is the length of the shorter line, so a line takes part with its own length and with one less.
     One edit leaves the first or the last half of m characters as it is; halves are rounded down.
     """
     norm, n = F.col("norm"), F.col("n")
-    unit = max(1, min(8, least // 3))
 
     def half(m: Column) -> Column:
-        return F.floor(m / (2 * unit)).cast("int") * unit
+        # Steps of eight for longer lines, so that both lengths mostly have the same halves.
+        return F.when(m >= 24, F.floor(m / 16) * 8).otherwise(F.floor(m / 2)).cast("int")
 
     mine, less = half(n), half(n - 1)
     sides = {"first": lambda k: F.xxhash64(F.substring(norm, F.lit(1), k)), "last": lambda k: F.xxhash64(F.right(norm, k))}
@@ -98,7 +97,7 @@ def _shared_blocks(texts: DataFrame) -> DataFrame:
 def dropped_lines(spark: SparkSession, scratch: Scratch, df: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: int = MIN_CHARS) -> DataFrame:
     """(id, tkey, gone): for each document that loses lines, their numbers from 0."""
     lines = _lines(df, id_col, text_col, least)
-    named = lines.withColumn("n", F.length("norm")).select("id", "tkey", "pos", F.xxhash64("norm").alias("h"), F.hash("norm").alias("g"), *[k.alias(f"k{i}") for i, k in enumerate(_half_keys(least))])
+    named = lines.withColumn("n", F.length("norm")).select("id", "tkey", "pos", F.xxhash64("norm").alias("h"), F.hash("norm").alias("g"), *[k.alias(f"k{i}") for i, k in enumerate(_half_keys())])
     occ = scratch.keep(named, "occurrences").withColumn("place", _place())
     distinct = occ.groupBy("h", "g").agg(F.count("*").alias("n"), F.min("place").alias("first"), *[F.min(f"k{i}").alias(f"k{i}") for i in range(4)])
     distinct = scratch.keep(distinct, "distinct")
