@@ -30,11 +30,12 @@ def drop_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each SimHash component, over shingles of five words.
+    """One document of each component, over shingles of five words.
 
-    Four bits stand for a similarity well over 0.8; for shorter distances near copies with a few edits would stay.
+    Fingerprints within four bits link, and all texts of a Jaccard similarity of 0.8 or more, of which
+    most are further apart than that.
     """
-    return simhash.keep_one(spark, docs, words=5, radius=4, extra=2).select(*docs.columns)
+    return simhash.keep_one(spark, docs, words=5, radius=4, extra=2, jaccard=0.8).select(*docs.columns)
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

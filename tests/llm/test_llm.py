@@ -324,6 +324,24 @@ def test_shards_lose_no_pair(spark, radius, extra):
         assert components(len(v), pairs) == want
 
 
+def test_pipeline_links_at_a_jaccard_of_0_8(spark, data):
+    rnd = random.Random(8)
+    texts = []
+    for _ in range(12):
+        base = [f"w{rnd.randrange(900)}" for _ in range(200)]
+        for edits in (0, 1, 2, 3, 4, 6, 9):
+            t = list(base)
+            for at in rnd.sample(range(200), edits):
+                t[at] = f"x{rnd.randrange(900)}"
+            texts.append(" ".join(t))
+    sets = [{" ".join(w[i : i + 5]) for i in range(len(w) - 4)} for w in map(str.split, texts)]
+    fp = [plain_print(t, 5) for t in texts]
+    near = lambda i, j: len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]) or (fp[i] ^ fp[j]).bit_count() <= 4
+    root = components(len(texts), ((i, j) for i in range(len(texts)) for j in range(i) if near(i, j)))
+    got = corpus_pipeline.drop_near_duplicates(spark, spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), data)
+    assert {r["doc_id"] for r in got.collect()} == set(root)
+
+
 # 9
 def within_one(a, b):
     p = q = 0

@@ -33,27 +33,50 @@ EXTRA = 1
 #: A shard of more fingerprints than this is linked by common neighbours instead of a tree.
 SHARD_ROWS = 20_000
 _BLOCK = 1 << 14
+#: Bands of least values, and values a band: of the pairs at a Jaccard similarity of 0.8, one in 20 million shares no band.
+BANDS, BAND_ROWS = 32, 4
+_FACTORS = np.random.default_rng(42).integers(0, 1 << 63, BANDS * BAND_ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+_TERMS = np.random.default_rng(43).integers(0, 1 << 63, BANDS * BAND_ROWS, dtype=np.uint64)
 
 
-def fingerprint(text: str, words: int = SHINGLE_WORDS) -> int:
-    """The 64-bit fingerprint of a text: a bit is one if it is set in over half of the shingles' hashes."""
+def shingles(text: str, words: int = SHINGLE_WORDS) -> np.ndarray:
+    """The hashes of a text's shingles in their order; a text of fewer words is one shingle, one of none has none."""
     tokens = text.encode("utf-8", "surrogatepass").lower().split()
     if not tokens:
-        return 0
+        return np.zeros(0, np.uint64)
     ends = np.cumsum([len(t) + 1 for t in tokens])
     joined = b" ".join(tokens)
     digest = xxhash.xxh64_intdigest
     if len(tokens) <= words:
-        return digest(joined, 42)
+        return np.array([digest(joined, 42)], dtype=np.uint64)
     starts = [0, *ends[: len(tokens) - words].tolist()]
     stops = (ends[words - 1 :] - 1).tolist()
-    ones, n = np.zeros(64, np.int64), len(starts)
+    return np.fromiter((digest(joined[a:b], 42) for a, b in zip(starts, stops, strict=True)), np.uint64, len(starts))
+
+
+def _print(hashes: np.ndarray) -> int:
+    ones, n = np.zeros(64, np.int64), len(hashes)
     for at in range(0, n, _BLOCK):
-        h = np.array([digest(joined[a:b], 42) for a, b in zip(starts[at : at + _BLOCK], stops[at : at + _BLOCK], strict=True)], dtype="<u8")
+        h = hashes[at : at + _BLOCK].astype("<u8")
         ones += np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
     return int(np.packbits(2 * ones > n, bitorder="little").view("<u8")[0])
 
 
+def fingerprint(text: str, words: int = SHINGLE_WORDS) -> int:
+    """The 64-bit fingerprint of a text: a bit is one if it is set in over half of the shingles' hashes."""
+    return _print(shingles(text, words))
+
+
+def band_keys(hashes: np.ndarray) -> list[int]:
+    """A key for each band of least values under random orders; sets that share a key may resemble each other."""
+    if not len(hashes):
+        return []
+    least = np.full(len(_FACTORS), (1 << 64) - 1, np.uint64)
+    for at in range(0, len(hashes), 512):
+        np.minimum(least, (_FACTORS[:, None] * hashes[None, at : at + 512] + _TERMS[:, None]).min(axis=1), out=least)
+    return [xxhash.xxh64_intdigest(row.tobytes(), k) - (1 << 63) for k, row in enumerate(least.reshape(BANDS, -1))]
+
+
 class BKTree:
     """Distinct 64-bit values; ``pairs`` lists all within a radius. All queries walk together, node depth by node depth."""
 
@@ -115,16 +138,22 @@ def _bits(block: tuple[int, int]) -> F.Column:
     return F.shiftrightunsigned("fp", at).bitwiseAND(F.lit((1 << width) - 1))
 
 
-def fingerprints(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = SHINGLE_WORDS) -> DataFrame:
-    """(id, tkey, fp): fp as a signed long, tkey a hash of the text; one row per input row."""
+def fingerprints(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = SHINGLE_WORDS, bands: bool = False) -> DataFrame:
+    """(id, tkey, fp): fp as a signed long, tkey a hash of the text; one row per input row. With bands, their keys as well."""
     rows = df.select(F.col(id_col).cast("long").alias("id"), text_or_empty(F.col(text_col)).alias("text")).withColumn("tkey", F.xxhash64("text"))
 
     def stage(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
-            fp = np.array([fingerprint(t, words) for t in b["text"]], dtype=np.uint64).view(np.int64)
-            yield pd.DataFrame({"id": b["id"].astype("Int64"), "tkey": b["tkey"], "fp": fp})
+            fp, keys = np.zeros(len(b), np.uint64), []
+            for i, t in enumerate(b["text"]):
+                h = shingles(t, words)
+                fp[i] = _print(h)
+                if bands:
+                    keys.append(band_keys(h))
+            out = pd.DataFrame({"id": b["id"].astype("Int64"), "tkey": b["tkey"], "fp": fp.view(np.int64)})
+            yield out.assign(keys=keys) if bands else out
 
-    return rows.mapInPandas(stage, "id long, tkey long, fp long")
+    return rows.mapInPandas(stage, "id long, tkey long, fp long" + (", keys array<long>" if bands else ""))
 
 
 def link_shards(distinct: DataFrame, radius: int = RADIUS, extra: int = EXTRA, shard_rows: int = SHARD_ROWS) -> DataFrame:
@@ -168,10 +197,49 @@ def link_shards(distinct: DataFrame, radius: int = RADIUS, extra: int = EXTRA, s
     return found.unionByName(edges) if edges is not None else found
 
 
-def _classes(spark: SparkSession, scratch: Scratch, prints: DataFrame, radius: int, extra: int, shard_rows: int) -> DataFrame:
-    """(fp, low, root): of each distinct fingerprint, its smallest id and its component's name."""
+def _verified(scratch: Scratch, pairs: DataFrame, texts: DataFrame, words: int, jaccard: float) -> DataFrame:
+    """(a, b) of the pairs (ta, a, tb, b) of texts whose sets of shingles have that Jaccard similarity or more."""
+    wanted = pairs.select(F.explode(F.array("ta", "tb")).alias("tkey")).distinct()
+    texts = scratch.keep(texts.join(wanted, "tkey", "left_semi").dropDuplicates(["tkey"]), "texts")
+    both = pairs.join(texts.select(F.col("tkey").alias("ta"), F.col("text").alias("x")), "ta").join(texts.select(F.col("tkey").alias("tb"), F.col("text").alias("y")), "tb")
+
+    def compare(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for p in batches:
+            keep = np.zeros(len(p), bool)
+            for i, (x, y) in enumerate(zip(p["x"], p["y"], strict=True)):
+                x, y = np.unique(shingles(x, words)), np.unique(shingles(y, words))
+                common = len(np.intersect1d(x, y, assume_unique=True))
+                keep[i] = common >= jaccard * (len(x) + len(y) - common) - 1e-9
+            yield p.loc[keep, ["a", "b"]]
+
+    return both.select("a", "b", "x", "y").mapInPandas(compare, "a long, b long")
+
+
+def resembling(scratch: Scratch, prints: DataFrame, texts: DataFrame, edges: DataFrame, words: int, jaccard: float) -> DataFrame:
+    """The edges (a, b), and more of them, so that all texts of that Jaccard similarity are connected.
+
+    Texts that share a band are candidates. First each meets the least one of its band, which
+    connects large groups by few pairs; then all candidates that are not connected yet meet.
+    """
+    keyed = prints.dropDuplicates(["tkey"]).select("tkey", "fp", F.explode("keys").alias("key"))
+    often = keyed.groupBy("key").agg(F.min(F.struct("tkey", "fp")).alias("first"), F.count("*").alias("n")).where("n > 1").select("key", "first")
+    keyed = scratch.keep(keyed.join(often, "key"), "keyed")
+    stars = keyed.where("fp != first.fp").select(F.col("first.tkey").alias("ta"), F.col("first.fp").alias("a"), F.col("tkey").alias("tb"), F.col("fp").alias("b")).distinct()
+    edges = scratch.keep(edges.unionByName(_verified(scratch, scratch.keep(stars, "stars"), texts, words, jaccard)), "star_links")
+    roots = scratch.keep(components(scratch, edges, "a", "b"), "roots")
+    member = keyed.join(roots, keyed.fp == roots.node, "left").select("key", "tkey", "fp", F.coalesce("root", "fp").alias("root"))
+    mixed = member.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo < hi").select("key")
+    mixed = scratch.keep(member.join(mixed, "key", "left_semi"), "mixed")
+    other = mixed.select("key", F.col("tkey").alias("tb"), F.col("fp").alias("b"), F.col("root").alias("other"))
+    rest = mixed.join(other, "key").where("tkey < tb and root != other").select(F.col("tkey").alias("ta"), F.col("fp").alias("a"), "tb", "b").distinct()
+    return scratch.keep(edges.unionByName(_verified(scratch, scratch.keep(rest, "rest"), texts, words, jaccard)), "links")
+
+
+def _classes(spark: SparkSession, scratch: Scratch, prints: DataFrame, radius: int, extra: int, shard_rows: int, more=None) -> DataFrame:
+    """(fp, low, root): of each distinct fingerprint, its smallest id and its component's name; more adds edges."""
     distinct = prints.groupBy("fp").agg(F.min("id").alias("low"))
-    roots = components(scratch, link_shards(distinct.select("fp"), radius, extra, shard_rows), "a", "b")
+    edges = link_shards(distinct.select("fp"), radius, extra, shard_rows)
+    roots = components(scratch, more(edges) if more else edges, "a", "b")
     return distinct.join(roots, distinct.fp == roots.node, "left").select("fp", "low", F.coalesce("root", "fp").alias("root"))
 
 
@@ -185,11 +253,18 @@ def near_duplicates(spark: SparkSession, df: DataFrame, id_col: str = "doc_id",
     return prints.join(by_print, "fp").select(F.col("id").alias(id_col), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def keep_one(spark: SparkSession, df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = SHINGLE_WORDS, radius: int = RADIUS, extra: int = EXTRA, shard_rows: int = SHARD_ROWS) -> DataFrame:
-    """All columns of one row of each component: the smallest id's, a null id only where there is no other."""
+def keep_one(spark: SparkSession, df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = SHINGLE_WORDS, radius: int = RADIUS, extra: int = EXTRA, shard_rows: int = SHARD_ROWS, jaccard: float | None = None) -> DataFrame:
+    """All columns of one row of each component: the smallest id's, a null id only where there is no other.
+
+    With jaccard, texts of that similarity or more link as well, however far apart their fingerprints are.
+    """
     scratch = Scratch(spark, "simhash")
-    prints = scratch.keep(fingerprints(df, id_col, text_col, words), "prints")
-    classes = scratch.keep(_classes(spark, scratch, prints.select("id", "fp"), radius, extra, shard_rows).select("fp", "root"), "classes")
+    prints = scratch.keep(fingerprints(df, id_col, text_col, words, jaccard is not None), "prints")
+    more = None
+    if jaccard is not None:
+        texts = df.select(text_or_empty(F.col(text_col)).alias("text")).select(F.xxhash64("text").alias("tkey"), "text")
+        more = lambda edges: resembling(scratch, prints, texts, scratch.keep(edges, "bit_links"), words, jaccard)
+    classes = scratch.keep(_classes(spark, scratch, prints.select("id", "fp"), radius, extra, shard_rows, more).select("fp", "root"), "classes")
     order = F.struct(F.col("id").isNull().alias("none"), "id", "tkey")
     pick = prints.join(classes, "fp").groupBy("root").agg(F.min(order).alias("o"))
     pick = scratch.keep(pick.select(F.col("o.id").alias("_pid"), F.col("o.tkey").alias("_ptkey")), "picked")
