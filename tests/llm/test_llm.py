@@ -102,6 +102,19 @@ def test_licence_cosines_by_hand(spark, docs):
         assert words & set(licences.terms(t))
 
 
+@pytest.mark.parametrize("files", [20, 400])
+def test_common_words_weigh_little_at_every_size(spark, files):
+    rows = [(i, "ordinary words of this project, as it is") for i in range(files)]
+    rows += [(files, "This project, as it is, is released under the MIT License."), (files, "Qwe rty uio asd fgh zxc released under the MIT License.")]
+    df = spark.createDataFrame([(i, str(i), t) for i, t in rows], "doc_id long, path string, text string")
+    got = {(r["doc_id"], r["cosine"]) for r in licences.scan(spark, df).collect() if r["cosine"] is not None}
+    texts = [set(licences.terms(t)) for _, t in rows]
+    idf = lambda w: np.log((len(rows) + 1) / (sum(w in t for t in texts) + 1)) + 1
+    a, b = Counter(licences.terms(rows[-2][1])), Counter(licences.terms("Released under the MIT License."))
+    size = lambda c: np.sqrt(sum((n * idf(w)) ** 2 for w, n in c.items()))
+    assert [(i, pytest.approx(c, abs=1e-9)) for i, c in got] == [(files, sum(n * b[w] * idf(w) ** 2 for w, n in a.items()) / size(a) / size(b))]
+
+
 # 3
 def one_by_one(lengths, capacity):
     room = []

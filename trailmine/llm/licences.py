@@ -1,8 +1,7 @@
 """Licence scans, in DataFrame functions only: notices in files, licence files, and inheritance by directory.
 
 Every line of every file is compared with the templates by the cosine of sparse TF-IDF vectors over
-its words; document frequencies of the templates' words come from all files, and a word that
-no template has counts as one seen in a single file. A cosine of ``THRESHOLD`` needs a shared word
+its words; the document frequencies of all words of the compared lines come from all files. A cosine of ``THRESHOLD`` needs a shared word
 among each template's weightiest ones, as the rest of the template is too light to reach it; only lines
 with such a word are compared, and nothing is lost. A file's licence is that of its best line.
 
@@ -105,18 +104,25 @@ def scan(spark: SparkSession, files: DataFrame, id_col: str = "doc_id", path: Co
     base = files.select(F.col(id_col).alias("id"), path.alias("path"), text_or_empty(F.col(text_col)).alias("text"))
     vocabulary = sorted({w for _, t in TEMPLATES for w in terms(t)})
     total, counts = frequencies(base, "text", vocabulary)
-    idf, other, vectors = weights(total, counts)
+    idf, _, vectors = weights(total, counts)
     hint = "(?i)(^|[^a-z0-9])(" + "|".join(telling(vectors, threshold)) + ")($|[^a-z0-9])"
     every = F.split("text", "\n")
     blank = F.forall(F.slice(every, 1, F.col("x.i")), lambda s: F.trim(s) == "")
     lines = F.filter(F.transform(every, lambda s, i: F.struct(i.alias("i"), s.alias("s"))), lambda x: x["s"].rlike(hint))
     table = _map(idf)
-    squares = F.aggregate(F.map_values("tf"), F.lit(0.0), lambda a, x: a + x * x)
     found = base.where(F.col("text").rlike(hint)).select("id", "path", "text", F.explode(lines).alias("x"))
     found = found.select("id", "path", F.xxhash64("text").alias("tkey"), F.col("x.i").alias("line"), blank.alias("first"), _terms(F.col("x.s")).alias("w"))
-    # Word counts of a line, times the words' weights.
-    weighted = F.map_from_entries(F.transform(F.array_distinct("w"), lambda u: F.struct(u, F.size(F.filter("w", lambda z: z == u)) * F.coalesce(F.element_at(table, u), F.lit(other)))))
-    found = found.select("id", "path", "tkey", "line", "first", weighted.alias("tf")).withColumn("norm", F.sqrt(squares))
+    found = scratch.keep(found, "lines")
+    # Lengths of the lines' vectors: each distinct list of words once, its words by how many files have them.
+    lists = found.select("w").distinct().select("w", F.explode(F.array_distinct("w")).alias("u"))
+    everywhere = base.select(F.explode(F.array_distinct(_terms(F.col("text")))).alias("u"))
+    files_with = everywhere.join(lists.select("u").distinct(), "u", "left_semi").groupBy("u").agg(F.count("*").alias("n"))
+    weight = F.size(F.filter("w", lambda z: z == F.col("u"))) * (F.log((F.lit(total) + 1) / (F.col("n") + 1)) + 1)
+    norms = lists.join(files_with, "u").groupBy("w").agg(F.sqrt(F.sum(weight * weight)).alias("norm"))
+    # Counts of the templates' words in a line, times the words' weights.
+    known = F.filter(F.array_distinct("w"), lambda u: F.map_contains_key(table, u))
+    weighted = F.map_from_entries(F.transform(known, lambda u: F.struct(u, F.size(F.filter("w", lambda z: z == u)) * F.element_at(table, u))))
+    found = found.join(norms, "w").select("id", "path", "tkey", "line", "first", weighted.alias("tf"), "norm")
     scores = []
     for name, v in sorted(vectors.items()):
         dot = F.lit(0.0)
