@@ -6,8 +6,8 @@ the text's score less the k-th threshold, which gives the expected grade and the
 probabilities for selection. Features are a text's words, the words' shapes (case, closing
 marks, length) and repetitions of the word before, hashed to ``BUCKETS``, as counts over the square root of the number of words.
 
-Fit: at most ``SAMPLE_ROWS`` rated documents, of at most ``SAMPLE_CHARS`` characters each, by the
-order of a hash of the id. Scoring covers all rows and whole texts.
+Fit: at most ``SAMPLE_ROWS`` rated documents, their whole texts, by the order of a hash of the id.
+Scoring covers all rows and whole texts.
 
 Defined cases: a null or empty text has the score zero; a null id keeps its row; with one grade
 only, or none, every document gets that grade (the lowest); repeated rows each get their row.
@@ -30,10 +30,11 @@ from .shared import text_or_empty
 
 BUCKETS = 1 << 16
 SAMPLE_ROWS = 8000
-SAMPLE_CHARS = 20_000
 ROUNDS = 150
 RIDGE = 1e-3
 REMEMBERED = 1 << 18
+#: Longer words are not remembered.
+REMEMBERED_CHARS = 256
 MARKS = ".,!?*$#&%|:;\"'()[]{}<>"
 
 
@@ -42,8 +43,8 @@ def buckets(word: str) -> tuple[int, int]:
     core = word.strip(MARKS)
     tail = word[len(word.rstrip(MARKS)) :] if core else word
     case = "A" if core.isupper() and len(core) > 1 else "a" if core.islower() else "Aa" if core[:1].isupper() else "0"
-    look = f"{case}|{tail[:4]}|{min(len(core), 16) // 4}"
-    return zlib.crc32(f"w{core.lower()[:64]}".encode("utf-8", "replace")) % BUCKETS, zlib.crc32(f"s{look}".encode("utf-8", "replace")) % BUCKETS
+    look = f"{case}|{tail}|{min(len(core), 16) // 4}"
+    return zlib.crc32(f"w{core.lower()}".encode("utf-8", "replace")) % BUCKETS, zlib.crc32(f"s{look}".encode("utf-8", "replace")) % BUCKETS
 
 
 #: The bucket of words that repeat the one before.
@@ -78,11 +79,16 @@ class Model:
         try:
             return (sum(map(seen.__getitem__, words)) + again) / len(words) ** 0.5
         except KeyError:
-            for w in words:
-                if w not in seen:
-                    a, b = buckets(w)
-                    seen[w] = float(self.weights[a] + self.weights[b])
-            return (sum(map(seen.__getitem__, words)) + again) / len(words) ** 0.5
+            return (sum(map(self._weight, words)) + again) / len(words) ** 0.5
+
+    def _weight(self, word: str) -> float:
+        known = self._seen.get(word)
+        if known is None:
+            a, b = buckets(word)
+            known = float(self.weights[a] + self.weights[b])
+            if len(word) <= REMEMBERED_CHARS:
+                self._seen[word] = known
+        return known
 
     def tails(self, values: np.ndarray) -> np.ndarray:
         """P(grade >= k) for k from 1."""
@@ -134,11 +140,11 @@ def train(texts: list[str], grades: np.ndarray, scale: int) -> Model:
     return Model(w, np.concatenate((theta[:1], theta[0] + np.cumsum(gaps))), scale)
 
 
-def fit(documents: DataFrame, ratings: DataFrame, scale: int, id_col: str = "doc_id", text_col: str = "text", grade_col: str = "grade", rows: int = SAMPLE_ROWS, chars: int = SAMPLE_CHARS) -> Model:
+def fit(documents: DataFrame, ratings: DataFrame, scale: int, id_col: str = "doc_id", text_col: str = "text", grade_col: str = "grade", rows: int = SAMPLE_ROWS) -> Model:
     """A model from the ratings given, grades 0..scale-1; several ratings of an id count as the lowest."""
     marks = ratings.where(F.col(id_col).isNotNull() & F.col(grade_col).between(0, scale - 1)).groupBy(F.col(id_col).alias("id")).agg(F.min(grade_col).cast("int").alias("grade"))
     picked = marks.orderBy(F.xxhash64("id"), "id").limit(rows)
-    texts = documents.select(F.col(id_col).alias("id"), text_or_empty(F.col(text_col)).alias("text")).where(F.length("text") <= chars)
+    texts = documents.select(F.col(id_col).alias("id"), text_or_empty(F.col(text_col)).alias("text"))
     # picked has at most that many rows.
     sample = texts.join(F.broadcast(picked), "id").orderBy(F.xxhash64("id"), "id").toPandas().drop_duplicates("id").head(rows)
     return train(sample["text"].tolist(), sample["grade"].to_numpy(dtype=int), scale)
