@@ -272,7 +272,39 @@ def test_toxicity_on_held_out_rows(rated):
     model = toxicity.train(fit.text.tolist(), fit.toxic.to_numpy(), (int((fit.toxic == 0).sum()), int((fit.toxic == 1).sum())))
     s, y = model.scores(np.array([model.features(t) for t in rest.text])), rest.toxic.to_numpy()
     assert auc(s, y) > 0.85 and y[s >= 0.7].mean() > 0.9 and (s[y == 0] >= 0.7).mean() < 0.02
-    assert model.saving("moron") > 3 >= model.saving("the")
+    common = [w for w, _ in Counter(w for t in fit.text for w in set(t.lower().split())).most_common(50)]
+    assert model.saving("moron") > 10 and np.mean([model.saving(w) for w in common]) < 3
+    # Words joined by marks or without an end are looked at as a whole.
+    assert model.saving("/".join(["xyz"] * 40 + ["moron"])) > 10 and model.features("a" * 5000)[-1] == 1
+
+
+def test_windows_cover_whole_words():
+    for word in ("a", "b" * 64, "c" * 65, "d" * 1000, "e-" * 300, "日本" * 70):
+        got = list(toxicity.pieces(word))
+        letters = [x for x in re.split(r"[\W_]+", word) if x]
+        assert all(len(p) <= toxicity.LONGEST for p in got)
+        if len(letters) == 1:
+            at = -1
+            for p in got:  # each part goes on where another one ended, or before
+                at = max(at, word.index(p, max(0, at - toxicity.LONGEST)) + len(p)) if len(set(word)) > 2 else at
+            assert sum(map(len, got)) >= len(word) and "".join(sorted(set("".join(got)))) == "".join(sorted(set(word)))
+        else:
+            assert got == letters
+    text = "".join(chr(0x4E00 + k) for k in range(1000))
+    starts = [text.index(p) for p in toxicity.pieces(text)]
+    assert {k for p, a in zip(toxicity.pieces(text), starts, strict=True) for k in range(a, a + len(p))} == set(range(1000))
+
+
+def test_toxicity_of_a_small_sample_and_of_two_trained_dictionaries():
+    rnd = random.Random(6)
+    word = lambda: "".join(rnd.choice("abdeghinorst") for _ in range(rnd.randint(2, 7)))
+    for n in (12, 600):
+        texts = [" ".join(word() for _ in range(60)) for _ in range(n)]
+        toxic = np.array([int(i % 4 < 2) for i in range(n)])
+        texts = [f"{t} vilewordx and {t[:40]} zukjunk" if y else t for t, y in zip(texts, toxic, strict=True)]
+        model = toxicity.train(texts, toxic, (n // 2, n // 2))
+        s = model.scores(np.array([model.features(t) for t in texts]))
+        assert auc(s, toxic) > 0.95 and model.ordinary != model.toxic
 
 
 def test_toxicity_defined_cases(spark, odd, data):

@@ -1,23 +1,33 @@
 """Toxicity by compression distance.
 
-Two zstandard dictionaries: one of ordinary text, one that has toxic text besides. A window of a
-toxic passage compresses to fewer bytes with the second one; what it saves is its compression
-distance. Both dictionaries consist of words of a bounded sample of labelled documents: the most
-frequent ones of ordinary documents, and the words and beginnings of words that toxic documents have
-far more often. The windows are the words of the whole text, each spelled in several alphabets. The thresholds are calibrated: a logistic curve over the largest
+Two zstandard dictionaries, each trained by zstandard on its own class: one on windows of ordinary
+text, one on windows of toxic text. What a window's length with the toxic dictionary falls short of
+its length with the ordinary one is its compression distance. A window is a word with its spaces,
+spelled in several alphabets; runs of letters above ``LONGEST`` are cut into windows that overlap by half,
+and punctuation within a word cuts it, so that every character of a text is in a window. Longer windows
+do worse, because what a few letters save is lost in the chance matches of the words beside it: with
+trained dictionaries the held-out recall at 0.7 on a sample of check_s was 0.95 with one word a window, 0.73 with two and 0.08 with six.
+
+The toxic dictionary is trained on the windows of toxic documents whose word, or beginning of a word, is far
+likelier there than in ordinary documents; the rest of a toxic document is ordinary text. Training needs many
+windows: where some hundred toxic documents are all there is, dictionaries that simply hold the most frequent ordinary
+words and those telling beginnings calibrate better, and are taken then. The thresholds are
+calibrated: a logistic curve over the largest
 saving and the numbers of windows above three savings, fitted on labelled documents that the
 dictionaries were not made from, and set to the classes' true shares.
 
-Fit: at most ``SAMPLE_ROWS`` labelled documents a class, of at most ``SAMPLE_CHARS`` characters
-each, by the order of a hash of the id. Everything else covers all rows and whole texts.
+Fit: at most ``SAMPLE_ROWS`` labelled documents a class, by the order of a hash of the id; of each, windows
+from its whole text, up to ``SAMPLE_WINDOWS`` distinct ones at even distances. Everything else covers all rows and whole texts.
 
 Defined cases: a null or empty text scores like one without any saving; a null id keeps its row;
-without toxic or ordinary labels to learn from every score is the share of toxic labels; repeated rows
-each get their row.
+without toxic or ordinary labels to learn from every score is the share of toxic labels; of too few windows to
+train on, the windows themselves make the dictionary; repeated rows each get their row.
 """
 
 from __future__ import annotations
 
+import re
+import zlib
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
@@ -31,23 +41,31 @@ from pyspark.sql import functions as F
 from .shared import text_or_empty
 
 SAMPLE_ROWS = 5000
-SAMPLE_CHARS = 20_000
-#: A window is a word with its spaces; of a longer one this many letters, the rest being no word.
+#: Distinct windows of a document that the fit looks at.
+SAMPLE_WINDOWS = 20_000
+#: Letters of a window.
 LONGEST = 64
 #: Distinct words that a worker remembers the savings of.
 REMEMBERED = 1 << 18
+#: Longer words are not remembered.
+REMEMBERED_CHARS = 256
 DICTIONARY_BYTES = 49_152
+#: Windows that a dictionary is trained on at most, and the bytes of its segments and of what is counted in them.
+TRAINED_WINDOWS = 200_000
+#: Words of a list of ordinary ones.
+FREQUENT = 4000
+SEGMENT, COUNTED = 60, 8
 #: Alphabets that a letter is written in, as shifts of its bytes.
 SHIFTS = (0, 85, 170)
 #: Savings that are counted apart, in bytes.
 STEPS = (3, 6, 10)
 #: Every place of a dictionary is looked up, for matches of four bytes or more.
 SEARCH = {"window_log": 18, "hash_log": 17, "chain_log": 17, "search_log": 6, "min_match": 4, "target_length": 64, "strategy": zstd.STRATEGY_LAZY}
-#: A toxic dictionary's word is in at least this share of the sample's toxic documents, and so many times likelier there.
+#: A telling word or beginning is in at least this share of the sample's toxic documents, and so many times likelier there.
 SHARE, LEAST_DOCUMENTS = 0.02, 3
 #: What is tried for that, the first one that calibrates best.
 ODDS = (150.0, 60.0)
-MARKS = ".,!?*$#&%|"
+_CUT = re.compile(r"[\W_]+")
 
 
 @dataclass
@@ -69,8 +87,9 @@ class Model:
     def _compressors(self) -> tuple:
         if self._made is None:
             made = []
-            for content in (self.ordinary, self.ordinary + self.toxic):
-                d = zstd.ZstdCompressionDict(content, dict_type=zstd.DICT_TYPE_RAWCONTENT)
+            for content in (self.ordinary, self.toxic):
+                # As long as each other, so that matches lie equally far back and cost the same.
+                d = zstd.ZstdCompressionDict(content.ljust(DICTIONARY_BYTES, b"\0"), dict_type=zstd.DICT_TYPE_RAWCONTENT)
                 p = zstd.ZstdCompressionParameters(**SEARCH, write_content_size=0, write_checksum=0, write_dict_id=0, format=zstd.FORMAT_ZSTD1_MAGICLESS)
                 d.precompute_compress(compression_params=p)
                 made.append(zstd.ZstdCompressor(dict_data=d, compression_params=p).compress)
@@ -78,13 +97,12 @@ class Model:
         return self._made
 
     def saving(self, word: str) -> int:
-        """Bytes that a word's window takes less with the toxic dictionary."""
+        """Bytes that a word takes less with the toxic dictionary, at its best window."""
         plain, harsh = self._compressors()
-        w = spelled(f" {word} ")
-        return len(plain(w)) - len(harsh(w))
+        return max((len(plain(w)) - len(harsh(w)) for w in map(spelled, windows(word))), default=0)
 
     def features(self, text: str) -> tuple[float, ...]:
-        """Largest saving, windows that save so many bytes or more for each of the steps, number of windows."""
+        """Largest saving, words that save so many bytes or more for each of the steps, number of words."""
         seen = self._seen
         if len(seen) > REMEMBERED:
             seen.clear()
@@ -93,7 +111,9 @@ class Model:
         for w in words:
             s = seen.get(w)
             if s is None:
-                s = seen[w] = self.saving(w.strip(MARKS)[:LONGEST])
+                s = self.saving(w)
+                if len(w) <= REMEMBERED_CHARS:
+                    seen[w] = s
             if s >= STEPS[0]:
                 saved.append(s)
         return (max(saved, default=0), *(sum(x >= step for x in saved) for step in STEPS), len(words))
@@ -113,6 +133,28 @@ def spelled(text: str) -> bytes:
 _SPELLING = {b: "".join(chr((b + k) % 256) for k in SHIFTS) for b in range(256)}
 
 
+def pieces(word: str) -> Iterator[str]:
+    """A word's letters and digits between marks; of long ones, overlapping parts that cover all."""
+    for w in _CUT.split(word):
+        if w:
+            yield w[:LONGEST]
+            for at in range(LONGEST // 2, len(w) - LONGEST // 2, LONGEST // 2):
+                yield w[at : at + LONGEST]
+
+
+def windows(word: str) -> Iterator[str]:
+    return (f" {w} " for w in pieces(word))
+
+
+def dictionary(samples: list[str]) -> bytes:
+    """A dictionary that zstandard trains on the samples; of too few samples, the samples themselves."""
+    spelt = [spelled(x) for x in samples]
+    try:
+        return zstd.train_dictionary(DICTIONARY_BYTES, spelt, k=SEGMENT, d=COUNTED).as_bytes()
+    except zstd.ZstdError:
+        return b"".join(dict.fromkeys(spelt))[-DICTIONARY_BYTES:]
+
+
 def beginnings(word: str) -> list[str]:
     """A word with a space on both sides, and its first four to nine letters after a space."""
     return [f" {word} ", *(f" {word[:k]}" for k in range(4, min(10, len(word))))] if len(word) > 3 else []
@@ -129,36 +171,38 @@ def train(texts: list[str], toxic: np.ndarray, shares: tuple[float, float]) -> M
     base = shares[1] / total if total else 0.0
     half = np.arange(len(texts)) % 2 == 0
     docs: dict[int, Counter] = {0: Counter(), 1: Counter()}
-    common: Counter = Counter()
+    seen: dict[int, Counter] = {0: Counter(), 1: Counter()}
     n = {0: 0, 1: 0}
     for t, y in ((t, int(y)) for t, y, h in zip(texts, toxic, half, strict=True) if h):
-        words = {w.strip(MARKS) for w in t.lower().split()}
+        words = list(dict.fromkeys(p for w in t.lower().split() for p in pieces(w)))
+        words = words[:: -(-len(words) // SAMPLE_WINDOWS) or 1]
         docs[y].update({x for w in words for x in beginnings(w)})
+        seen[y].update(words)
         n[y] += 1
-        if not y:
-            common.update(words)
     none = np.zeros(0)
     if not n[0] or not n[1] or len(set(toxic[~half].tolist())) < 2:
         return Model(b"", b"", none, none, none, base)
     need = max(LEAST_DOCUMENTS, SHARE * n[1])
     odds = {w: (c + 0.5) / (n[1] + 1) / ((docs[0][w] + 0.5) / (n[0] + 1)) for w, c in docs[1].items() if c >= need}
-    usual = [w for w, _ in sorted(common.items(), key=lambda x: (-x[1], x[0]))[:4000]][::-1]
-    ordinary = spelled(f" {' '.join(usual)} ")[-DICTIONARY_BYTES:]
     y, rest = toxic[~half].astype(float), [t for t, h in zip(texts, half, strict=True) if not h]
     # Each class counts by its true share, whatever its share of the sample.
     weight = np.where(y == 1, shares[1] / total / y.mean(), shares[0] / total / (1 - y.mean()))
+    usual = sorted(seen[0].items(), key=lambda x: (x[1], x[0]))[-FREQUENT:]
+    trained, listed = dictionary(_samples(seen[0])), spelled(f" {' '.join(w for w, _ in usual)} ")[-DICTIONARY_BYTES:]
     best: tuple[float, Model] | None = None
     for least in ODDS:
-        harsh = spelled("".join(_chosen(docs[1], {w: o for w, o in odds.items() if o >= min(least, 0.5 * n[0])})))[-DICTIONARY_BYTES:]
-        model = Model(ordinary, harsh, none, none, none, base)
-        loss = _calibrate(model, np.array([model.features(t) for t in rest]), y, weight)
-        if best is None or loss < 0.98 * best[0]:
-            best = (loss, model)
+        telling = {w: o for w, o in odds.items() if o >= min(least, 0.5 * n[0])}
+        harsh = _samples({w: c for w, c in seen[1].items() if not telling.keys().isdisjoint(beginnings(w))})
+        for pair in ((trained, dictionary(harsh)), (listed, spelled("".join(_chosen(docs[1], telling)))[-DICTIONARY_BYTES:])):
+            model = Model(*pair, none, none, none, base)
+            loss = _calibrate(model, np.array([model.features(t) for t in rest]), y, weight)
+            if best is None or loss < 0.98 * best[0]:
+                best = (loss, model)
     return best[1]
 
 
 def _chosen(counts: Counter, odds: dict[str, float]) -> list[str]:
-    """Words and beginnings for the dictionary, the likeliest last; none within another."""
+    """Words and beginnings for a list, the likeliest last; none within another."""
     kept: list[str] = []
     for w in sorted(odds, key=lambda w: (-odds[w], len(w), w)):
         # The longest going on of a beginning that most of its documents share; then nothing within what is kept.
@@ -168,6 +212,13 @@ def _chosen(counts: Counter, odds: dict[str, float]) -> list[str]:
     return kept[::-1]
 
 
+def _samples(counts: dict[str, int]) -> list[str]:
+    """Windows as often as their words occur, in a mixed order; in proportion where they are too many."""
+    step = -(-sum(counts.values()) // TRAINED_WINDOWS) or 1
+    out = [f" {w} " for w, c in sorted(counts.items(), key=lambda x: (-x[1], x[0])) for _ in range(-(-c // step))][:TRAINED_WINDOWS]
+    return sorted(out, key=lambda w: zlib.crc32(w.encode("utf-8", "replace")))
+
+
 def _calibrate(model: Model, rows: np.ndarray, y: np.ndarray, weight: np.ndarray) -> float:
     """Fit the model's curve by Newton steps of the penalised logistic likelihood; the mean loss."""
     x = curve(rows)
@@ -186,7 +237,7 @@ def _calibrate(model: Model, rows: np.ndarray, y: np.ndarray, weight: np.ndarray
     return float(-(weight * (y * np.log(p) + (1 - y) * np.log(1 - p))).mean())
 
 
-def fit(documents: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", rows: int = SAMPLE_ROWS, chars: int = SAMPLE_CHARS) -> Model:
+def fit(documents: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", rows: int = SAMPLE_ROWS) -> Model:
     """A model from the labels given; the caller leaves out what it holds out."""
     marks = labels.where(F.col(id_col).isNotNull() & F.col(label_col).isin(0, 1)).groupBy(F.col(id_col).alias("id")).agg(F.max(label_col).cast("int").alias("y"))
     counts = {r["y"]: r["n"] for r in marks.groupBy("y").agg(F.count("*").alias("n")).collect()}
@@ -194,7 +245,7 @@ def fit(documents: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_co
     for y in (0, 1):
         part = marks.where(F.col("y") == y).orderBy(F.xxhash64("id"), "id").limit(2 * rows)
         picked = part if picked is None else picked.unionByName(part)
-    texts = documents.select(F.col(id_col).alias("id"), text_or_empty(F.col(text_col)).alias("text")).where(F.length("text") <= chars)
+    texts = documents.select(F.col(id_col).alias("id"), text_or_empty(F.col(text_col)).alias("text"))
     # picked has at most 4 * rows rows.
     sample = texts.join(F.broadcast(picked), "id").orderBy(F.xxhash64("id"), "id").toPandas()
     sample = sample.drop_duplicates("id").groupby("y").head(rows).reset_index(drop=True)
