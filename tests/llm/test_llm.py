@@ -199,26 +199,56 @@ def test_repeats_against_every_window(spark, seed):
     df = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("*", "1 as h", "2 as places")
     got = repeats.deduplicate(spark, df, length=40, gram=13, cells=4, with_bytes=True).collect()
     assert Counter(tuple(r)[:5] for r in got) == removed(rows, 40)
+    assert all(r["n_kept"] == r["n_bytes"] - r["n_removed"] for r in got)
     assert all(hashlib.sha256(bytes(r["kept"] or b"")).hexdigest() == r["kept_sha256"] for r in got if r["n_removed"])
 
 
 def test_repeats_on_documents(spark, docs, odd):
     for df in (docs, odd):
-        assert Counter(tuple(r) for r in repeats.deduplicate(spark, df).collect()) == removed([(r["doc_id"], r["text"]) for r in df.collect()], 400)
+        assert Counter(tuple(r)[:5] for r in repeats.deduplicate(spark, df).collect()) == removed([(r["doc_id"], r["text"]) for r in df.collect()], 400)
     assert repeats.deduplicate(spark, docs.limit(0)).count() == 0
 
 
 def test_levels_merge_geometrically(spark):
-    index = repeats.SuffixIndex(shared.Scratch(spark, "levels"))
+    folder = f"{shared.Scratch(spark, 'levels').root}/family"
     sizes, again = [], set()
     for b in range(6):
+        index = repeats.SuffixFamily(spark, folder)  # opened anew for each batch
         keys = [k for k in range(b * 10, b * 10 + 15)] + [b * 10]
-        again |= {r["k"] for r in index.add(spark.createDataFrame([(k,) for k in keys], "k long")).collect()}
-        sizes.append([n for n, _, _ in index.levels])
+        batch = spark.createDataFrame([(k, k % 7, k, 1, b, 0, i, 0, 0) for i, k in enumerate(keys)], index.KIND)
+        again |= {r["k"] for r in index.add(batch).collect()}
+        sizes.append([n for n, _ in index.levels])
     assert sizes == [[1], [1, 1], [2, 1], [2, 1, 1], [4, 1], [4, 1, 1]]
     assert again == {k for b in range(6) for k in (b * 10, *(range(b * 10, b * 10 + 5) if b else ()))}
-    levels = [{r["k"] for r in df.collect()} for _, _, df in index.levels]
-    assert sum(map(len, levels)) == len(set().union(*levels)) == 65
+    index = repeats.SuffixFamily(spark, folder)
+    assert index.suffixes().count() == 6 * 16 and {r["k"] for r in index.repeated().collect()} == again
+    for _, level in index.levels:  # each file in the order of the bytes, and each file after the one before
+        rows = [(r["a"], r["b"], r["k"], r["h"], r["p"], r["f"]) for r in index._read(level).withColumn("f", F.input_file_name()).collect()]
+        assert all([r[:5] for r in rows if r[5] == f] == sorted(r[:5] for r in rows if r[5] == f) for f in {r[5] for r in rows})
+        assert [r[:5] for r in sorted(rows, key=lambda r: (r[5].split("/")[-1], r[:5]))] == sorted(r[:5] for r in rows)
+
+
+def test_suffixes_are_in_the_order_of_their_bytes(spark):
+    rnd = random.Random(4)
+    texts = ["".join(rnd.choice("aé\U0001f600z") for _ in range(300)) for _ in range(5)]
+    rows = repeats.suffixes(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), length=40, gram=13).collect()
+    by_text = {r["h"]: t.encode() for t in texts for r in spark.createDataFrame([(t,)], "t string").select(F.xxhash64("t").alias("h")).collect()}
+    got = [by_text[r["h"]][r["p"] :][:13].ljust(16, b"\0") for r in sorted(rows, key=lambda r: (r["a"], r["b"]))]
+    assert got == sorted(got) and len({r["h"] for r in rows}) == 5
+
+
+def test_a_batch_is_added_to_a_stored_family(spark):
+    rnd = random.Random(9)
+    parts = ["".join(rnd.choice("abé") for _ in range(rnd.randint(10, 60))) for _ in range(12)]
+    rows = [(i, "".join(rnd.choice(parts) for _ in range(rnd.randint(0, 8)))) for i in range(45)]
+    folder = f"{shared.Scratch(spark, 'stored').root}/family"
+    for n, at in enumerate((0, 15, 30)):
+        df = spark.createDataFrame(rows[: at + 15], "doc_id long, text string")
+        family = repeats.SuffixFamily(spark, folder)
+        assert len(family.again) == n
+        family.add(repeats.suffixes(df.where(F.col("doc_id") >= at), length=40, gram=13))
+        got = repeats.deduplicate(spark, df, length=40, gram=13, cells=4, family=family).collect()
+        assert Counter(tuple(r)[:5] for r in got) == removed(rows[: at + 15], 40)
 
 
 # 5

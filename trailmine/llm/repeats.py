@@ -1,15 +1,16 @@
-"""Removal of repeated byte strings, over a logarithmic family of suffix indexes.
+"""Removal of repeated byte strings, over a logarithmic family of suffix arrays.
 
 A byte goes if a string of ``LENGTH`` bytes that covers it also starts anywhere else, in the same
 text or another. Every such window of bytes has one anchor: the place of the least fingerprint among
 its strings of ``GRAM`` bytes (the first of equals). Equal windows have their anchors at the same
 offset with the same fingerprint, so only the suffixes that start at anchors are indexed, about one
-in ``(LENGTH - GRAM) / 2`` bytes, in the order of the fingerprint of their first ``GRAM`` bytes.
+in ``(LENGTH - GRAM) / 2`` bytes: a sparse suffix array.
 
-The index is a logarithmic family: a batch of texts gets its sorted suffix array; it is
-merge-scanned against the existing levels for suffixes that both have; what is new becomes a
-level, and levels of equal size merge into one of twice the size. A suffix key is in one
-level only, so that a level is a plain sorted run of keys.
+The index is a logarithmic family, kept as tables of a folder with a manifest, so that batches can be added
+at any later time. A batch of texts gets its suffix array: its suffixes in the order of their bytes (the first
+16 of them, then the fingerprint of the first ``GRAM``). The array is merge-scanned against the existing
+levels for beginnings of ``GRAM`` bytes that occur again, becomes a level itself, and levels of equal size merge into one
+of twice the size. A manifest is written after its tables; what a lost run left without one is never read.
 
 Anchors whose key occurs again lead to the long matches. The windows of an anchor are looked at in
 ``CELLS`` of neighbouring offsets: if the union of a cell's windows occurs again at the same offset,
@@ -25,6 +26,8 @@ content; an empty table gives an empty result.
 from __future__ import annotations
 
 import hashlib
+import json
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -32,7 +35,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import Scratch, text_or_empty
+from .shared import Scratch, names_in, remove_table, text_or_empty, while_writing
 
 LENGTH = 400
 GRAM = 128
@@ -116,39 +119,83 @@ def anchors(prints: Prints, length: int, gram: int) -> tuple[np.ndarray, np.ndar
     return tuple(np.concatenate(x) for x in zip(*out, strict=True))
 
 
-class SuffixIndex:
-    """Levels of sorted suffix keys, kept as tables of the shared folder."""
+class SuffixFamily:
+    """Levels of suffix arrays and the keys met again, as tables of a folder; opened anew it goes on where it was."""
 
-    def __init__(self, scratch: Scratch):
-        self.scratch = scratch
-        self.levels: list[tuple[int, str, DataFrame]] = []
+    KEY = ("a", "b", "k")
+    KIND = "a long, b long, k long, region long, h long, g int, p int, s0 int, s1 int"
+
+    def __init__(self, spark: SparkSession, folder: str):
+        self.spark, self.folder = spark, folder.rstrip("/")
+        #: (size, table) of each level, the largest first; tables of the keys that each batch met again; tables made so far.
+        self.levels: list[tuple[int, str]] = []
+        self.again: list[str] = []
         self.made = 0
+        found = [int(name.rsplit("-", 1)[1]) for name in names_in(spark, f"{self.folder}/manifests")]
+        if found:
+            told = json.loads(spark.read.text(f"{self.folder}/manifests/manifest-{max(found)}").first()["value"])
+            self.levels, self.again, self.made = [tuple(x) for x in told["levels"]], told["again"], told["made"]
+
+    def _read(self, table: str, kind: str = KIND) -> DataFrame:
+        return self.spark.read.schema(kind).parquet(f"{self.folder}/{table}")
 
-    def _compact(self) -> None:
-        """Merge levels of equal size, as often as there are any."""
+    def _write(self, df: DataFrame, label: str) -> str:
+        self.made += 1
+        table = f"{label}-{self.made}-{uuid.uuid4().hex[:8]}"
+        with while_writing(self.spark):
+            df.write.parquet(f"{self.folder}/{table}")
+        return table
+
+    def _array(self, suffixes: DataFrame) -> DataFrame:
+        """Suffixes in the order of their bytes, over all files of the table; equal ones need not share a file."""
+        order = [*self.KEY, "h", "p"]
+        return suffixes.repartitionByRange(*order).sortWithinPartitions(*order)
+
+    def _settle(self, gone: list[str]) -> None:
+        """Write the manifest; tables that it no longer names go."""
+        self.made += 1
+        told = json.dumps({"levels": self.levels, "again": self.again, "made": self.made})
+        self.spark.createDataFrame([(told,)], "value string").coalesce(1).write.text(f"{self.folder}/manifests/manifest-{self.made}")
+        for table in gone:
+            remove_table(self.spark, f"{self.folder}/{table}")
+
+    def _compact(self) -> list[str]:
+        """Merge levels of equal size, as often as there are any; the tables that they were."""
+        gone = []
         while len(self.levels) > 1 and self.levels[-1][0] == self.levels[-2][0]:
-            (size, a, left), (_, b, right) = self.levels[-2:]
-            self.made += 1
-            name = f"level{self.made}"
-            merged = self.scratch.keep(left.unionByName(right).sortWithinPartitions("k"), name)
-            self.levels[-2:] = [(2 * size, name, merged)]
-            self.scratch.drop(a, b)
+            (size, left), (_, right) = self.levels[-2:]
+            merged = self._write(self._array(self._read(left).unionByName(self._read(right))), "level")
+            self.levels[-2:] = [(2 * size, merged)]
+            gone += [left, right]
+        return gone
 
     def add(self, suffixes: DataFrame) -> DataFrame:
-        """Index a batch's suffixes (k); the keys that occur twice in it or in it and an earlier batch."""
-        self._compact()
-        self.made += 1
-        array = suffixes.groupBy("k").agg(F.count("*").alias("n")).sortWithinPartitions("k")
-        array = self.scratch.keep(array, f"array{self.made}")
-        again, fresh = array.where("n > 1").select("k"), array.select("k")
-        for _, _, level in self.levels:
-            again = again.unionByName(array.select("k").join(level, "k", "left_semi"))
-            fresh = fresh.join(level, "k", "left_anti")
-        name = f"level{self.made}"
-        self.levels.append((1, name, self.scratch.keep(fresh, name)))
-        again = self.scratch.keep(again.distinct(), f"again{self.made}")
-        self.scratch.drop(f"array{self.made}")
-        return again
+        """Index a batch's suffixes; the keys (a, b, k) that occur twice in it, or in it and in an earlier batch."""
+        gone = self._compact()
+        array = self._write(self._array(suffixes.select(*[c.split()[0] for c in self.KIND.split(", ")])), "level")
+        runs = self._read(array).select(*self.KEY, F.lit(1).alias("new"))
+        for _, level in self.levels:
+            runs = runs.unionByName(self._read(level).select(*self.KEY, F.lit(0).alias("new")))
+        # All runs at once: equal beginnings lie side by side, and are counted before any row moves.
+        met = runs.groupBy(*self.KEY).agg(F.count("*").alias("n"), F.max("new").alias("new")).where("n > 1 and new = 1").select(*self.KEY)
+        self.again.append(self._write(met, "again"))
+        self.levels.append((1, array))
+        self._settle(gone)
+        return self._read(self.again[-1], "a long, b long, k long")
+
+    def suffixes(self) -> DataFrame:
+        """All that was added."""
+        out = self._read(self.levels[0][1])
+        for _, level in self.levels[1:]:
+            out = out.unionByName(self._read(level))
+        return out
+
+    def repeated(self) -> DataFrame:
+        """The suffixes whose key occurs again, each of a text once."""
+        keys = self._read(self.again[0], "a long, b long, k long")
+        for table in self.again[1:]:
+            keys = keys.unionByName(self._read(table, "a long, b long, k long"))
+        return self.suffixes().join(keys.distinct(), list(self.KEY), "left_semi").drop("a", "b").dropDuplicates(["h", "g", "p", "s0"])
 
 
 def _texts(df: DataFrame, text_col: str, length: int) -> DataFrame:
@@ -195,25 +242,28 @@ def _named(r, n: int) -> dict:
     return {"h": np.full(n, r.h, np.int64), "g": np.full(n, r.g, np.int32)}
 
 
-def repeated_anchors(spark: SparkSession, scratch: Scratch, df: DataFrame, text_col: str, length: int, gram: int, batches: int) -> DataFrame:
-    """(h, g, places): per text, the anchors whose key occurs more than once."""
+def suffixes(df: DataFrame, text_col: str = "text", length: int = LENGTH, gram: int = GRAM) -> DataFrame:
+    """The suffixes of texts that start at anchors.
+
+    a and b are the first 16 bytes (of shorter keys, all bytes), as numbers in the order of the bytes, k the fingerprint of the first gram bytes, p the
+    place in the text that h and g name, s0 and s1 the first and last of the anchor's windows, region the fingerprint of
+    the windows' union and the anchor's place in it.
+    """
 
     def each(rows: Iterator[pd.DataFrame]) -> Iterator[dict]:
         seen: set = set()
         for b in rows:
             for r in _once(b, seen):
-                k, p, _, _ = anchors(Prints(r.text.encode("utf-8", "surrogatepass")), length, gram)
-                p, i = np.unique(p, return_index=True)
-                yield {"k": k[i].view(np.int64), **_named(r, len(p)), "p": p.astype(np.int32)}
+                raw = r.text.encode("utf-8", "surrogatepass")
+                t = Prints(raw)
+                k, p, s0, s1 = anchors(t, length, gram)
+                region = _mixed(t.of(s0, s1 + length) ^ _mixed((p - s0).astype(np.uint64) * _U(1 << 20) + (s1 - s0).astype(np.uint64)))
+                start = np.lib.stride_tricks.sliding_window_view(np.frombuffer(raw + bytes(16), np.uint8), 16)[p]
+                start[:, gram:] = 0  # a shorter key says nothing of what follows it
+                first = start.view(">u8").astype(np.uint64) ^ _U(1 << 63)
+                yield {"a": first[:, 0].view(np.int64), "b": first[:, 1].view(np.int64), "k": k.view(np.int64), "region": region.view(np.int64), **_named(r, len(p)), "p": p.astype(np.int32), "s0": s0.astype(np.int32), "s1": s1.astype(np.int32)}
 
-    found = _texts(df, text_col, length).mapInPandas(lambda rows: _gathered(each(rows)), "k long, h long, g int, p int")
-    found = scratch.keep(found, "anchors")
-    index, again = SuffixIndex(scratch), None
-    for b in range(batches):
-        keys = index.add(found.where(F.pmod("g", F.lit(batches)) == b).select("k"))
-        again = keys if again is None else again.unionByName(keys)
-    again = scratch.keep(again.distinct(), "again")
-    return found.join(again, "k", "left_semi").groupBy("h", "g").agg(F.sort_array(F.collect_set("p")).alias("places"))
+    return _texts(df, text_col, length).mapInPandas(lambda rows: _gathered(each(rows)), SuffixFamily.KIND)
 
 
 def _with_text(df: DataFrame, named: DataFrame, text_col: str, length: int) -> DataFrame:
@@ -229,23 +279,6 @@ def _cell_width(length: int, gram: int, cells: int) -> int:
     return -(-(length - gram + 1) // cells)
 
 
-def _regions(length: int, gram: int):
-    """Stage: for each repeated anchor, the fingerprint of its windows' union and where the anchor lies in it."""
-
-    def each(rows: Iterator[pd.DataFrame]) -> Iterator[dict]:
-        seen: set = set()
-        for b in rows:
-            for r in _once(b, seen):
-                t = Prints(r.text.encode("utf-8", "surrogatepass"))
-                k, p, s0, s1 = anchors(t, length, gram)
-                here = np.isin(p, np.asarray(r.places))
-                k, p, s0, s1 = k[here], p[here], s0[here], s1[here]
-                region = _mixed(t.of(s0, s1 + length) ^ _mixed((p - s0).astype(np.uint64) * _U(1 << 20) + (s1 - s0).astype(np.uint64)))
-                yield {"k": k.view(np.int64), "region": region.view(np.int64), **_named(r, len(p)), "p": p.astype(np.int32), "s0": s0.astype(np.int32), "s1": s1.astype(np.int32)}
-
-    return lambda rows: _gathered(each(rows)), "k long, region long, h long, g int, p int, s0 int, s1 int"
-
-
 def _taken(r, column: str, *names: str) -> tuple[np.ndarray, ...]:
     """Fields of an array of structs as arrays."""
     return tuple(np.array([c[x] for c in getattr(r, column)], np.int64) for x in names)
@@ -298,13 +331,28 @@ def _windows(length: int, gram: int, cells: int):
     return lambda rows: _gathered(each(rows)), "k long, w long, h long, g int, s int"
 
 
-def covered(spark: SparkSession, scratch: Scratch, df: DataFrame, text_col: str = "text", length: int = LENGTH, gram: int = GRAM, cells: int = CELLS, batches: int = BATCHES) -> DataFrame:
-    """(h, g, spans): per text that occurs once, (first, after last) bytes of its repeated stretches, in any order."""
+def index(spark: SparkSession, scratch: Scratch, df: DataFrame, text_col: str = "text", length: int = LENGTH, gram: int = GRAM, batches: int = BATCHES) -> SuffixFamily:
+    """A family over a table that is added in so many batches."""
+    family = SuffixFamily(spark, f"{scratch.root}/family")
+    found = scratch.keep(suffixes(df, text_col, length, gram), "anchors")
+    for b in range(batches):
+        family.add(found.where(F.pmod("g", F.lit(batches)) == b))
+    scratch.drop("anchors")
+    return family
+
+
+def covered(spark: SparkSession, scratch: Scratch, df: DataFrame, text_col: str = "text", length: int = LENGTH, gram: int = GRAM, cells: int = CELLS, batches: int = BATCHES, family: SuffixFamily | None = None) -> DataFrame:
+    """(h, g, spans): per text that occurs once, (first, after last) bytes of its repeated stretches, in any order.
+
+    With a family, df holds the texts of all batches that were added to it.
+    """
     width, most = _cell_width(length, gram, cells), length - gram
-    found = scratch.keep(repeated_anchors(spark, scratch, df, text_col, length, gram, batches), "repeated")
-    scratch.drop("anchors", "again", *[n for n in scratch.paths if n.startswith(("level", "again"))])
-    stage, kind = _regions(length, gram)
-    regions = scratch.keep(_with_text(df, found, text_col, length).mapInPandas(stage, kind), "regions")
+    own = family is None
+    if own:
+        family = index(spark, scratch, df, text_col, length, gram, batches)
+    regions = scratch.keep(family.repeated(), "regions")
+    if own:
+        remove_table(spark, family.folder)
     # Anchors whose windows all occur again with another anchor; one of each such group stands for it from here on.
     me = F.xxhash64("h", "g", "p", "s0")
     groups = regions.groupBy("k", "region").agg(F.count("*").alias("n"), F.min(me).alias("stands"))
@@ -347,16 +395,19 @@ def remove(raw: bytes, spans: list) -> tuple[bytes, list[tuple[int, int]]]:
     return b"".join([*kept, raw[at:]]), [tuple(x) for x in runs]
 
 
-def deduplicate(spark: SparkSession, df: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, gram: int = GRAM, cells: int = CELLS, batches: int = BATCHES, with_bytes: bool = False) -> DataFrame:
-    """(id_col, n_bytes, n_removed, n_spans, kept_sha256[, runs, kept]) of each row."""
+def deduplicate(spark: SparkSession, df: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, gram: int = GRAM, cells: int = CELLS, batches: int = BATCHES, with_bytes: bool = False, family: SuffixFamily | None = None) -> DataFrame:
+    """(id_col, n_bytes, n_removed, n_spans, kept_sha256, n_kept[, runs, kept]) of each row.
+
+    With a family, df holds the rows of all batches whose suffixes were added to it.
+    """
     scratch = Scratch(spark, "repeats")
     text = text_or_empty(F.col(text_col))
     rows = df.select(F.col(id_col).alias("id"), text.alias("text")).select("id", F.xxhash64("text").alias("h"), F.hash("text").alias("g"), F.octet_length("text").cast("long").alias("n_bytes"), F.sha2(F.col("text").cast("binary"), 256).alias("sha"))
     rows = scratch.keep(rows, "rows")
     copies = scratch.keep(rows.where(F.col("n_bytes") >= length).groupBy("h", "g").agg(F.count("*").alias("n")).where("n > 1").select("h", "g", F.lit(True).alias("copied")), "copies")
-    spans = covered(spark, scratch, df, text_col, length, gram, cells, batches).join(copies, ["h", "g"], "left_anti")
+    spans = covered(spark, scratch, df, text_col, length, gram, cells, batches, family).join(copies, ["h", "g"], "left_anti")
     spans = scratch.keep(spans, "spans")
-    scratch.drop("repeated", "regions", "groups", "rest", "cells", "states", "open", "windows", "again windows")
+    scratch.drop("regions", "groups", "rest", "cells", "states", "open", "windows", "again windows")
 
     def cut(batches_: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         seen: set = set()
@@ -377,4 +428,5 @@ def deduplicate(spark: SparkSession, df: DataFrame, id_col: str = "doc_id", text
     if with_bytes:
         runs = F.when(F.col("copied"), F.array(F.struct(F.lit(0).alias("a"), F.col("n_bytes").cast("int").alias("b")))).otherwise(F.coalesce("runs", F.array().cast("array<struct<a int, b int>>")))
         more = [runs.alias("runs"), F.when(F.col("copied"), F.lit(b"")).otherwise(F.col("kept")).alias("kept")]
-    return out.select(F.col("id").alias(id_col), "n_bytes", F.when(F.col("copied"), F.col("n_bytes")).otherwise(F.coalesce("n_removed", F.lit(0))).cast("long").alias("n_removed"), F.when(F.col("copied"), 1).otherwise(F.coalesce("n_spans", F.lit(0))).cast("long").alias("n_spans"), F.when(F.col("copied"), empty).otherwise(F.coalesce("kept_sha256", "sha")).alias("kept_sha256"), *more)
+    n_removed = F.when(F.col("copied"), F.col("n_bytes")).otherwise(F.coalesce("n_removed", F.lit(0))).cast("long")
+    return out.select(F.col("id").alias(id_col), "n_bytes", n_removed.alias("n_removed"), F.when(F.col("copied"), 1).otherwise(F.coalesce("n_spans", F.lit(0))).cast("long").alias("n_spans"), F.when(F.col("copied"), empty).otherwise(F.coalesce("kept_sha256", "sha")).alias("kept_sha256"), (F.col("n_bytes") - n_removed).alias("n_kept"), *more)

@@ -33,7 +33,7 @@ def shared_folder(spark: SparkSession) -> str:
 
 
 @contextlib.contextmanager
-def _while_writing(spark: SparkSession) -> Iterator[None]:
+def while_writing(spark: SparkSession) -> Iterator[None]:
     """Settings for the writing of a table, and as they were afterwards.
 
     Once the table is there, nothing reads the shuffles that made it, so their files go. Batches of few
@@ -65,24 +65,39 @@ class Scratch:
     def keep(self, df: DataFrame, name: str) -> DataFrame:
         """df, written once and read back; a table of the same name is replaced only after that."""
         path = f"{self.root}/{name}-{uuid.uuid4().hex[:8]}"
-        with _while_writing(self.spark):
+        with while_writing(self.spark):
             df.write.parquet(path)
         old = self.paths.get(name)
         self.paths[name] = path
         if old:
-            self._remove(old)
+            remove_table(self.spark, old)
         return self.spark.read.schema(df.schema).parquet(path)
 
     def drop(self, *names: str) -> None:
         """Remove tables that nothing will read again."""
         for name in names:
             if name in self.paths:
-                self._remove(self.paths.pop(name))
+                remove_table(self.spark, self.paths.pop(name))
 
-    def _remove(self, path: str) -> None:
-        jvm = self.spark._jvm
-        p = jvm.org.apache.hadoop.fs.Path(path)
-        p.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(p, True)
+
+def _folder(spark: SparkSession, path: str):
+    """A path of any of Hadoop's file systems, and its file system."""
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return p, p.getFileSystem(spark._jsc.hadoopConfiguration())
+
+
+def remove_table(spark: SparkSession, path: str) -> None:
+    """Delete a table or folder, if there is one."""
+    p, fs = _folder(spark, path)
+    fs.delete(p, True)
+
+
+def names_in(spark: SparkSession, path: str) -> list[str]:
+    """Names of a folder's tables that were written to their end; none where there is no such folder."""
+    p, fs = _folder(spark, path)
+    found = [x.getPath() for x in fs.listStatus(p)] if fs.exists(p) else []
+    done = [x for x in found if fs.exists(_folder(spark, f"{x.toString()}/_SUCCESS")[0])]
+    return [x.getName() for x in done]
 
 
 def components(scratch: Scratch, edges: DataFrame, src: str, dst: str) -> DataFrame:
