@@ -12,7 +12,7 @@ from trailmine.schema import PlaceSetQuery
 from trailmine.sources import corpus, fixtures, table
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SLOW = {"frequent_postings_bitmap", "frequent_pyramid_by_level", "overlap_by_cardinality"}
+SLOW = {"frequent_postings_bitmap", "frequent_pyramid_by_level", "overlap_by_cardinality", "overlap_by_cardinality_orders"}
 
 
 def told(v):

@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import time
-from collections.abc import Iterable
+from collections.abc import Iterable, Sequence
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -11,41 +11,25 @@ from pyspark.sql import functions as F
 from ..functions import keywords as kw
 from ..plans import cut
 from ..schema import PlaceSetQuery
-from . import baselines, grid, locality, measures, miners, postings, pyramid, topk
+from . import baselines, batch, grid, locality, miners, postings, pyramid, topk
 from . import evidence as ev
 
 
-def small_queries() -> list[PlaceSetQuery]:
-    return [PlaceSetQuery(w, m=2, eps=100, k=10) for w in (("click", "purchase"), ("click", "high"), ("click", "purchase", "high"))]
-
-
-def keyword_queries(posts: DataFrame, pool: Iterable[str], sizes: Iterable[int] = (2, 3, 4), per_size: int = 20, **options) -> list[PlaceSetQuery]:
-    """Queries from the keyword sets that most users have."""
-    out = []
-    for n in sizes:
-        for r in kw.sets_by_users(posts, list(pool), n, per_size).collect():  # per_size rows
-            out.append(PlaceSetQuery(tuple(r["kw_set"].split("|")), **options))
-    return out
-
-
 def indicative_points(posts: DataFrame, places: DataFrame, q: PlaceSetQuery) -> DataFrame:
     """Local posts with a query keyword of the users who have all keywords: what a map would show."""
     own = posts.where(kw.any_of(F.col("kws"), q.keywords)).join(ev.eligible_users(posts, q.keywords), "user_id", "left_semi")
     return locality.local_pairs(own, places, q.eps, q.metric).select("user_id", "place_id", "gx", "gy")
 
 
-def overlap(posts: DataFrame, places: DataFrame, queries: list[PlaceSetQuery], corpus_name: str = "") -> DataFrame:
-    """(corpus, keywords, queries, vs_popularity, vs_proximity): mean Jaccard of the top k, by number of keywords."""
-    posts = cut(posts)
-    local = cut(locality.local_pairs(posts, places, queries[0].eps))
-    pop, prox = [], []
-    for q in queries:
-        ours = topk.mine(posts, places, q)[0].df
-        pop.append((len(q.keywords), measures.jaccard(ours, baselines.popularity_topn(local, q, q.k))))
-        prox.append((len(q.keywords), measures.jaccard(ours, baselines.proximity_topn(local, places, q, q.k))))
-    a, b = measures.mean_by_cardinality(pop), measures.mean_by_cardinality(prox)
-    rows = [(corpus_name, n, sum(k == n for k, _ in pop), a[n], b[n]) for n in a]
-    return posts.sparkSession.createDataFrame(rows, "corpus string, keywords int, queries int, vs_popularity double, vs_proximity double")
+def overlap(posts: DataFrame, places: DataFrame, pool: Sequence[str], per_size: int = 20, k: int = 10, m: int = 2, eps: int = 100, corpus_name: str = "") -> DataFrame:
+    """(corpus, keywords, queries, vs_popularity, vs_proximity): mean Jaccard of the top k over the most used keyword sets, by number of keywords."""
+    posts = cut(posts.where("user_id is not null"))
+    sets = batch.keyword_sets(posts, pool, per_size=per_size)
+    local = cut(locality.local_pairs(posts, places, eps))
+    ours = cut(batch.top_k(batch.mine(posts, places, sets, m, 1, eps), k))
+    pop = batch.overlap(ours, batch.popularity(local, sets, k), sets).withColumnRenamed("jaccard", "vs_popularity")
+    prox = batch.overlap(ours, batch.proximity(local, places, sets, k), sets).select("keywords", F.col("jaccard").alias("vs_proximity"))
+    return pop.join(prox, "keywords").select(F.lit(corpus_name).alias("corpus"), "keywords", "queries", "vs_popularity", "vs_proximity")
 
 
 def side_by_side(posts: DataFrame, places: DataFrame, q: PlaceSetQuery) -> DataFrame:

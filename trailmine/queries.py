@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from . import streaming
 from .functions import geo
 from .functions import keywords as kw
-from .operators import baselines, graph, grid, locality, measures, miners, postings, pyramid, relational, supports, topk, workloads
+from .operators import baselines, batch, graph, grid, locality, measures, miners, postings, pyramid, relational, supports, topk, workloads
 from .operators import evidence as ev
 from .plans import cut
 from .schema import PlaceSetQuery
@@ -626,9 +626,81 @@ def indicative_points(spark, d):
     return workloads.indicative_points(*_o(spark, d), O2)
 
 
-@query("overlap_by_cardinality")
-def overlap_by_cardinality(spark, d):
-    return workloads.overlap(*_e(spark, d), workloads.small_queries(), corpus_name="events")
+# Workloads of 60 keyword sets: the 20 that most users have, of two, three and four keywords each.
+_ORDER_WORDS = ("blue", "bolt", "gear", "gizmo", "hot", "large", "plate", "red", "ring", "rod", "small", "widget")
+
+
+def _workload_sql(posts: str, words: tuple[str, ...]) -> str:
+    """CTEs up to s: (kw_set, keywords, p1, p2, support, cover, eligible_cover) of all place sets of one or two places."""
+    mask, parts = _mask(PlaceSetQuery(words)), []
+    for n in (2, 3, 4):
+        idx = ", ".join(f"idx i{k}" for k in range(n))
+        name, bits = " || '|' || ".join(f"i{k}.w" for k in range(n)), " | ".join(f"i{k}.b" for k in range(n))
+        order = " AND ".join(f"i{k}.w < i{k + 1}.w" for k in range(n - 1))
+        parts.append(f"q{n} AS (SELECT {name} AS kw_set, {n} AS keywords, {bits} AS bits, count(*) AS users FROM um, {idx} WHERE {order} AND (umask & ({bits})) = ({bits}) GROUP BY ALL ORDER BY users DESC, kw_set LIMIT 20)")
+    idx = "idx AS (" + " UNION ALL ".join(f"SELECT '{w}' AS w, CAST({1 << i} AS BIGINT) AS b" for i, w in enumerate(words)) + ")"
+    return f"""WITH {posts}, {_near()}, {idx},
+um AS (SELECT user_id, bit_or({mask}) AS umask FROM posts WHERE user_id IS NOT NULL GROUP BY user_id),
+{", ".join(parts)}, q AS (SELECT * FROM q2 UNION ALL SELECT * FROM q3 UNION ALL SELECT * FROM q4),
+ev AS (SELECT user_id, place_id, bit_or({mask}) AS mask FROM local GROUP BY ALL),
+e AS (SELECT kw_set, keywords, bits, user_id, place_id, mask & bits AS mask, (umask & bits) = bits AS elig FROM ev JOIN um USING (user_id) JOIN q ON (mask & bits) <> 0),
+s AS (SELECT kw_set, keywords, place_id AS p1, CAST(NULL AS BIGINT) AS p2, count(*) FILTER (mask = bits) AS support, count(*) AS cover, count(*) FILTER (elig) AS eligible_cover FROM e GROUP BY ALL
+UNION ALL SELECT a.kw_set, a.keywords, a.place_id, b.place_id, count(*) FILTER ((a.mask | b.mask) = a.bits), count(*), count(*) FILTER (a.elig) FROM e a JOIN e b ON a.kw_set = b.kw_set AND a.user_id = b.user_id AND a.place_id < b.place_id GROUP BY ALL)
+"""
+
+
+def _bp_sql(bp: int) -> str:
+    return f"(SELECT ({bp} * count(DISTINCT user_id) + 9999) // 10000 FROM posts)"
+
+
+_POPULAR_SETS = ", ".join(
+    f"c{n} AS (SELECT kw_set, {n} AS keywords, list_sort(list_distinct([{', '.join(f't{k}.place_id' for k in range(n))}])) AS s, {' + '.join(f't{k}.n' for k in range(n))} AS score FROM q{n} "
+    + " ".join(f"JOIN ranked t{k} ON t{k}.kw = string_split(kw_set, '|')[{k + 1}] AND t{k}.r <= {10 + n}" for k in range(n)) + ")"
+    for n in (2, 3, 4)
+)
+_OVERLAP_SQL = f""", ours AS (SELECT kw_set, set_key FROM (SELECT kw_set, concat_ws('|', p1, p2) AS set_key, row_number() OVER (PARTITION BY kw_set ORDER BY support DESC, CASE WHEN p2 IS NULL THEN 1 ELSE 2 END, p1, p2) AS r FROM s WHERE support > 0) WHERE r <= 10),
+pop AS (SELECT kw, place_id, count(*) AS n FROM (SELECT unnest(list_distinct(kws)) AS kw, place_id FROM local) WHERE kw IN (SELECT w FROM idx) GROUP BY ALL),
+ranked AS (SELECT *, row_number() OVER (PARTITION BY kw ORDER BY n DESC, place_id) AS r FROM pop), {_POPULAR_SETS},
+c AS (SELECT kw_set, s, max(score) AS score FROM (SELECT * FROM c2 UNION ALL SELECT * FROM c3 UNION ALL SELECT * FROM c4) GROUP BY ALL),
+popular AS (SELECT kw_set, array_to_string(s, '|') AS set_key FROM (SELECT *, row_number() OVER (PARTITION BY kw_set ORDER BY score DESC, len(s), s) AS r FROM c) WHERE r <= 10),
+j AS (SELECT coalesce(o.kw_set, p.kw_set) AS kw_set, count(*) AS n, count(*) FILTER (o.kw_set IS NOT NULL AND p.kw_set IS NOT NULL) AS k FROM ours o FULL JOIN popular p ON o.kw_set = p.kw_set AND o.set_key = p.set_key GROUP BY 1)
+SELECT CAST(keywords AS INTEGER) AS keywords, count(*) AS queries, round(avg(coalesce(k / n, 0)), 6) AS jaccard FROM q LEFT JOIN j USING (kw_set) GROUP BY keywords"""
+
+
+def _workload(name: str, of, posts_sql: str, words: tuple[str, ...], bp: int) -> None:
+    """The experiments of one corpus, over all its keyword sets; place sets of up to two places."""
+    sql, sigma_sql = _workload_sql(posts_sql, words), _bp_sql(bp)
+
+    def parts(spark, d, filter_by="eligible_cover", sigma=None):
+        po, pl = of(spark, d)
+        po = cut(po)
+        sigma = sigma or _share(po, bp)
+        asked = batch.keyword_sets(po, words)
+        return po, pl, asked, sigma, cut(batch.mine(po, pl, asked, 2, sigma, filter_by=filter_by))
+
+    @query(f"workload_counts_{name}", f"{sql} SELECT kw_set, CAST(keywords AS INTEGER) AS keywords, count(*) FILTER (support >= {sigma_sql}) AS results, CAST(coalesce(max(support) FILTER (support >= {sigma_sql}), 0) AS BIGINT) AS max_support FROM q LEFT JOIN s USING (kw_set, keywords) GROUP BY kw_set, keywords")
+    def workload_counts(spark, d):
+        _, _, asked, sigma, mined = parts(spark, d)
+        return batch.counts(mined, asked, sigma)
+
+    @query(f"workload_survivors_{name}", f"{sql} SELECT CAST(keywords AS INTEGER) AS keywords, count(*) FILTER (support >= {sigma_sql}) AS frequent, count(*) AS survivors FROM s WHERE cover >= {sigma_sql} GROUP BY keywords")
+    def workload_survivors(spark, d):
+        _, _, _, sigma, mined = parts(spark, d, "cover")
+        return batch.survivors(mined, sigma)
+
+    @query(f"workload_overlap_popularity_{name}", sql + _OVERLAP_SQL)
+    def workload_overlap_popularity(spark, d):
+        po, pl, asked, _, mined = parts(spark, d, sigma=1)
+        local = locality.local_pairs(po, pl, 100).where("user_id is not null")
+        return batch.overlap(batch.top_k(mined, 10), batch.popularity(local, asked, 10), asked)
+
+    @query("overlap_by_cardinality" if name == "events" else f"overlap_by_cardinality_{name}")
+    def overlap_by_cardinality(spark, d):
+        return workloads.overlap(*of(spark, d), words, corpus_name=name)
+
+
+_workload("events", _e, E_POSTS, _EVENT_WORDS, 1500)
+_workload("orders", _o, O_POSTS, _ORDER_WORDS, 20)
 
 
 @query("top_set_vs_alternatives")
