@@ -14,7 +14,7 @@ from ..plans import cut
 from ..schema import MiningStats
 
 #: Nodes that a walk on the driver may hold.
-DRIVER_NODES = 5000
+DRIVER_NODES = 50_000
 
 
 @dataclass
@@ -145,20 +145,33 @@ def _best_first(p: Pyramid, nodes: DataFrame, eps: int, sigma: int, stats: Minin
         s = p.side >> level
         return p.x0 + ix * s, p.y0 + iy * s, p.x0 + (ix + 1) * s - 1, p.y0 + (iy + 1) * s - 1
 
+    def around(x1, y1, x2, y2):
+        """Sum of the cover's scores within eps: at each level, the cells that the widened rectangle meets are looked up."""
+        total = 0
+        for k in range(p.levels + 1):
+            if not held[k]:
+                continue
+            s, top = p.side >> k, (1 << k) - 1
+            for ix in range(max(0, (x1 - eps - p.x0) // s), min(top, (x2 + eps - p.x0) // s) + 1):
+                for iy in range(max(0, (y1 - eps - p.y0) // s), min(top, (y2 + eps - p.y0) // s) + 1):
+                    a = held[k].get((ix, iy))
+                    if a is not None:
+                        u, v = p.x0 + ix * s, p.y0 + iy * s
+                        dx, dy = max(0, u - x2, x1 - u - s + 1), max(0, v - y2, y1 - v - s + 1)
+                        total += a if dx * dx + dy * dy <= eps * eps else 0
+        return total
+
+    def place(level, cell):
+        x, y, _, _ = rect(level, cell)
+        return (x - p.x0) // (p.side >> level), (y - p.y0) // (p.side >> level)
+
     queue = [(-table.get((0, 0), 0), 0, 0)]
-    cover = {(0, 0)}  # nodes in the queue, pruned, or finished
+    held = [{} for _ in range(p.levels + 1)]  # nodes in the queue, pruned, or finished, by level and place
+    held[0][0, 0] = table.get((0, 0), 0)
     kept = []
     while queue:
         a, level, cell = heapq.heappop(queue)
-        live = -a >= sigma
-        if not live:
-            x1, y1, x2, y2 = rect(level, cell)
-            b = 0
-            for node in cover:
-                u1, v1, u2, v2 = rect(*node)
-                dx, dy = max(0, u1 - x2, x1 - u2), max(0, v1 - y2, y1 - v2)
-                b += table[node] if dx * dx + dy * dy <= eps * eps else 0
-            live = b >= sigma
+        live = -a >= sigma or around(*rect(level, cell)) >= sigma
         if not live:
             stats.nodes_pruned += 1
             continue
@@ -166,9 +179,9 @@ def _best_first(p: Pyramid, nodes: DataFrame, eps: int, sigma: int, stats: Minin
         if level == p.levels:
             kept.append(cell)
             continue
-        cover.discard((level, cell))
+        held[level].pop(place(level, cell), None)
         for kid in range(4 * cell, 4 * cell + 4):
             if (level + 1, kid) in table:
-                cover.add((level + 1, kid))
+                held[level + 1][place(level + 1, kid)] = table[level + 1, kid]
                 heapq.heappush(queue, (-table[level + 1, kid], level + 1, kid))
     return p.places.where(F.col("cell").isin(kept) if kept else F.lit(False)).select("place_id", "x", "y")

@@ -43,12 +43,12 @@ def side_by_side(posts: DataFrame, places: DataFrame, q: PlaceSetQuery) -> DataF
     return df
 
 
-def timed(posts: DataFrame, places: DataFrame, q: PlaceSetQuery, sigmas: Iterable[int], methods: Iterable[str] = ("postings", "probe", "pyramid"), side: int = 100) -> list[dict]:
+def timed(posts: DataFrame, places: DataFrame, q: PlaceSetQuery, sigmas: Iterable[int], methods: Iterable[str] = ("postings", "probe", "pyramid"), side: int = 100, levels: int = 7) -> list[dict]:
     """Seconds and counters of each method at each sigma, with indexes built beforehand."""
     posts = cut(posts)
     index = postings.build(posts, places, q.eps)
     built = {"postings": postings.Postings(cut(index.lists), index.eps, index.metric, index.users), "probe": (cells := grid.Grid(cut(grid.build(posts, side).rows), side)), "scan": None}
-    tree = pyramid.build(posts, places)
+    tree = pyramid.build(posts, places, levels)
     built["pyramid"] = (pyramid.Pyramid(cut(tree.counts), cut(tree.places), tree.x0, tree.y0, tree.side, tree.levels), cells)
     out = []
     for sigma in sigmas:
