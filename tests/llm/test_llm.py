@@ -96,7 +96,7 @@ def test_licence_cosines_by_hand(spark, docs):
     total, counts = licences.frequencies(docs, "text", ["mit", "license", "the"])
     texts = [r["text"] for r in docs.collect()]
     assert total == len(texts) and counts.get("mit", 0) == sum("mit" in re.split("[^a-z0-9]+", t.lower()) for t in texts)
-    _, _, vectors = licences.weights(total, counts)
+    vectors = licences.weights(total, counts)
     words = set(licences.telling(vectors))
     for _, t in licences.TEMPLATES:
         assert words & set(licences.terms(t))
@@ -115,6 +115,50 @@ def test_common_words_weigh_little_at_every_size(spark, files):
     assert [(i, pytest.approx(c, abs=1e-9)) for i, c in got] == [(files, sum(n * b[w] * idf(w) ** 2 for w, n in a.items()) / size(a) / size(b))]
 
 
+def cosine_scan(rows, threshold=licences.THRESHOLD):
+    """Best (licence, line, cosine) of each file, by plain counting over lines, headers and licence files."""
+    words = [licences.terms(t or "") for _, _, t in rows]
+    df, total = Counter(w for ws in words for w in set(ws)), len(rows)
+    vector = lambda ws: {w: n * (np.log((total + 1) / (df[w] + 1)) + 1) for w, n in Counter(ws).items()}
+    size = lambda v: np.sqrt(sum(x * x for x in v.values()))
+    told = [(name, vector(licences.terms(t))) for name, t in licences.TEMPLATES]
+    out = []
+    for i, path, text in rows:
+        text = text or ""
+        every = text.split("\n")
+        units = list(enumerate(every))
+        start = next((k for k, x in enumerate(every) if x.strip()), None)
+        if start is not None:
+            end = next((k for k in range(start, len(every)) if not every[k].strip()), len(every))
+            units.append((start, "\n".join(every[start:end])))
+            if re.search(licences.NAMES, path or ""):
+                units.append((start, text))
+        scored = []
+        for line, s in units:
+            v = vector(licences.terms(s))
+            for name, t in told:
+                c = sum(x * t.get(w, 0) for w, x in v.items()) / size(v) / size(t) if v else 0
+                if c >= threshold:
+                    scored.append((-round(c, 9), line, name))
+        c, line, name = min(scored, default=(None, None, None))
+        out.append((i, name, line, None if c is None else round(-c, 6)))
+    return Counter(out)
+
+
+def test_licences_against_plain_counting(spark, docs):
+    wrapped = "# This program is free software: you can redistribute it\n# and/or modify it under the terms of the GNU General Public\n# License as published by the Free Software Foundation, either\n# version 3 of the License, or (at your option) any later version.\n\nimport os"
+    body = next(t for n, t in licences.NOTICES if n == "MIT" and len(t) > 100)
+    more = [(90001, "p/a.py", wrapped), (90002, "p/LICENSE", f"\n \nMIT License\n\nCopyright (c) someone\n\n{body}"), (90003, "q/LICENSE", body.replace(" ", "\n", 9)), (90004, "q/x", "SPDX-License-Identifier: Apache-2.0\ncode"), (90005, "r", " \n\t\n"), (90006, None, None), (90007, "s/x", "Apache License\n Version 2.0, January 2004\n\nmore"), (90004, "q/x", "SPDX-License-Identifier: Apache-2.0\ncode"), (None, "t/u", "word " * 9000 + "MIT License")]
+    rows = [(r["doc_id"], str(r["doc_id"]), r["text"]) for r in docs.collect()] + more
+    df = spark.createDataFrame(rows, "doc_id long, path string, text string").selectExpr("*", "1 as unit", "2 as w")
+    got = licences.scan(spark, df).collect()
+    own = Counter((r["doc_id"], r["licence"] if r["via"] != "inherited" else None, r["line"], None if r["cosine"] is None else round(r["cosine"], 6)) for r in got)
+    assert own == cosine_scan(rows)
+    named = {r["doc_id"]: r["licence"] for r in got}
+    assert [named[i] for i in range(90001, 90008)] == ["GPL-3.0", "MIT", "MIT", "Apache-2.0", None, None, "Apache-2.0"]
+    assert licences.scan(spark, df.limit(0)).count() == 0
+
+
 # 3
 def one_by_one(lengths, capacity):
     room = []

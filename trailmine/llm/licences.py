@@ -1,17 +1,20 @@
 """Licence scans, in DataFrame functions only: notices in files, licence files, and inheritance by directory.
 
-Every line of every file is compared with the templates by the cosine of sparse TF-IDF vectors over
-its words; the document frequencies of all words of the compared lines come from all files. A cosine of ``THRESHOLD`` needs a shared word
-among each template's weightiest ones, as the rest of the template is too light to reach it; only lines
-with such a word are compared, and nothing is lost. A file's licence is that of its best line.
-
-A file is a licence file if its best line is its first one that is not blank, or if its name says so. A
+Three kinds of units of a file are compared with the templates (titles, notices, headers and SPDX tags of the licences) by the
+cosine of sparse TF-IDF vectors over their words: every line, the header (the lines up to the first blank one, as one
+text, so that wrapped notices are found), and the whole text of a file that is named like a licence. The document
+frequencies of all words of the compared units come from all files. A cosine of ``THRESHOLD`` needs a shared word
+among each template's weightiest ones, as the rest of the template is too light to reach it; only units
+with such a word are compared, and nothing is lost. Each distinct list of words is compared once. A file's licence is
+that of its best unit.
+
+A file is a licence file if its best unit starts at its first line that is not blank, or if its name says so. A
 file without a licence of its own inherits that of the nearest ancestor directory with a licence
 file: directories are joined by their paths, each distinct directory once, and files then by directory.
 Of several licence files in a directory the best match counts, then the smallest id.
 
 Defined cases: a null or empty text has no lines and inherits; a null path has no directory and
-inherits nothing; ties go to the earlier line, then the template's name; null ids and repeated rows
+inherits nothing; ties go to the earlier line, then the licence's name; null ids and repeated rows
 each get their row; an empty table gives an empty result.
 """
 
@@ -26,8 +29,8 @@ from pyspark.sql import functions as F
 from .shared import Scratch, text_or_empty
 
 THRESHOLD = 0.8
-#: How each licence's notices and titles read.
-TEMPLATES = (
+#: How each licence's notices, titles and headers read.
+NOTICES = (
     ("AGPL-3.0", "This program is licensed under the GNU Affero General Public License, version 3."),
     ("Apache-2.0", "Licensed under the Apache License, Version 2.0."),
     ("BSD-3-Clause", "Use of this source code is governed by a BSD-style license that can be found in the LICENSE file."),
@@ -40,7 +43,30 @@ TEMPLATES = (
     ("MIT", "Released under the MIT License."),
     ("MPL-2.0", "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0."),
     ("Unlicense", "This is free and unencumbered software released into the public domain."),
+    ("AGPL-3.0", "GNU AFFERO GENERAL PUBLIC LICENSE Version 3, 19 November 2007"),
+    ("Apache-2.0", "Apache License Version 2.0, January 2004"),
+    ("BSD-3-Clause", "BSD 3-Clause License"),
+    ("CC-BY-4.0", "Creative Commons Attribution 4.0 International"),
+    ("CC-BY-NC-4.0", "Creative Commons Attribution-NonCommercial 4.0 International"),
+    ("CC0-1.0", "CC0 1.0 Universal"),
+    ("GPL-3.0", "GNU GENERAL PUBLIC LICENSE Version 3, 29 June 2007"),
+    ("ISC", "ISC License"),
+    ("LGPL-3.0", "GNU LESSER GENERAL PUBLIC LICENSE Version 3, 29 June 2007"),
+    ("MIT", "MIT License"),
+    ("MIT", "The MIT License (MIT)"),
+    ("MPL-2.0", "Mozilla Public License Version 2.0"),
+    ("Unlicense", "The Unlicense"),
+    ("AGPL-3.0", "This program is free software: you can redistribute it and/or modify it under the terms of the GNU Affero General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version."),
+    ("Apache-2.0", 'Licensed under the Apache License, Version 2.0 (the "License"); you may not use this file except in compliance with the License. You may obtain a copy of the License at http://www.apache.org/licenses/LICENSE-2.0'),
+    ("BSD-3-Clause", "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met:"),
+    ("GPL-3.0", "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version."),
+    ("ISC", "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies."),
+    ("LGPL-3.0", "This library is free software: you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version."),
+    ("MIT", 'Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "Software"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions:'),
+    ("MPL-2.0", "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at https://mozilla.org/MPL/2.0/."),
 )
+#: With the tag of each licence by its name.
+TEMPLATES = NOTICES + tuple((name, f"SPDX-License-Identifier: {name}") for name in sorted({n for n, _ in NOTICES}))
 #: File names of licence files.
 NAMES = r"(?i)(^|/)(licen[cs]e|copying|unlicense)[^/]*$"
 
@@ -61,11 +87,6 @@ def _terms(line: Column) -> Column:
     return F.filter(F.split(F.lower(line), "[^a-z0-9]+"), lambda w: w != "")
 
 
-def _map(values: dict[str, float]) -> Column:
-    """A literal map of a bounded vocabulary."""
-    return F.create_map(*[F.lit(x) for kv in sorted(values.items()) for x in kv])
-
-
 def frequencies(files: DataFrame, text_col: str, vocabulary: list[str]) -> tuple[int, dict[str, int]]:
     """Number of files, and in how many of them each template word occurs."""
     here = files.select(F.array_intersect(_terms(text_or_empty(F.col(text_col))), F.array(*[F.lit(w) for w in vocabulary])).alias("w"))
@@ -73,21 +94,20 @@ def frequencies(files: DataFrame, text_col: str, vocabulary: list[str]) -> tuple
     return files.count(), counts
 
 
-def weights(total: int, counts: dict[str, int], templates=TEMPLATES) -> tuple[dict[str, float], float, dict[str, dict[str, float]]]:
-    """Inverse document frequencies of the templates' words, that of any other word, and the templates' unit vectors."""
-    idf = {w: math.log((total + 1) / (counts.get(w, 0) + 1)) + 1 for _, t in templates for w in terms(t)}
-    vectors = {}
+def weights(total: int, counts: dict[str, int], templates=TEMPLATES) -> list[tuple[str, dict[str, float]]]:
+    """The licence and the unit vector of each template."""
+    vectors = []
     for name, t in templates:
-        v = {w: terms(t).count(w) * idf[w] for w in set(terms(t))}
+        v = {w: terms(t).count(w) * (math.log((total + 1) / (counts.get(w, 0) + 1)) + 1) for w in set(terms(t))}
         norm = math.sqrt(sum(x * x for x in v.values()))
-        vectors[name] = {w: x / norm for w, x in v.items()}
-    return idf, math.log((total + 1) / 2) + 1, vectors
+        vectors.append((name, {w: x / norm for w, x in v.items()}))
+    return vectors
 
 
-def telling(vectors: dict[str, dict[str, float]], threshold: float = THRESHOLD) -> list[str]:
-    """Words of which a line that reaches the threshold has at least one: without them each template falls short."""
+def telling(vectors: list[tuple[str, dict[str, float]]], threshold: float = THRESHOLD) -> list[str]:
+    """Words of which a unit that reaches the threshold has at least one: without them each template falls short."""
     out = set()
-    for v in vectors.values():
+    for _, v in vectors:
         rest = 1.0
         for w in sorted(v, key=lambda w: (-v[w], w)):
             if math.sqrt(max(0.0, rest)) < threshold - 1e-9:
@@ -104,35 +124,36 @@ def scan(spark: SparkSession, files: DataFrame, id_col: str = "doc_id", path: Co
     base = files.select(F.col(id_col).alias("id"), path.alias("path"), text_or_empty(F.col(text_col)).alias("text"))
     vocabulary = sorted({w for _, t in TEMPLATES for w in terms(t)})
     total, counts = frequencies(base, "text", vocabulary)
-    idf, _, vectors = weights(total, counts)
+    vectors = weights(total, counts)
     hint = "(?i)(^|[^a-z0-9])(" + "|".join(telling(vectors, threshold)) + ")($|[^a-z0-9])"
     every = F.split("text", "\n")
     blank = F.forall(F.slice(every, 1, F.col("x.i")), lambda s: F.trim(s) == "")
-    lines = F.filter(F.transform(every, lambda s, i: F.struct(i.alias("i"), s.alias("s"))), lambda x: x["s"].rlike(hint))
-    table = _map(idf)
-    found = base.where(F.col("text").rlike(hint)).select("id", "path", "text", F.explode(lines).alias("x"))
+    unit = lambda i, s: F.struct(i.cast("int").alias("i"), s.alias("s"))
+    start = F.size(F.split(F.regexp_extract("text", r"^\s*", 0), "\n")) - 1
+    header = unit(start, F.regexp_extract("text", r"(?s)^\s*(\S.*?)(?:\n[ \t\r]*(?=\n)|$)", 1))
+    named = F.coalesce(F.col("path").rlike(NAMES), F.lit(False))
+    blocks = F.array(header, F.when(named, unit(start, F.col("text"))))
+    units = F.array_union(F.transform(every, lambda s, i: unit(i, s)), F.filter(blocks, lambda x: x.isNotNull() & x["s"].contains("\n")))
+    found = base.where(F.col("text").rlike(hint)).select("id", "path", "text", F.explode(F.filter(units, lambda x: x["s"].rlike(hint))).alias("x"))
     found = found.select("id", "path", F.xxhash64("text").alias("tkey"), F.col("x.i").alias("line"), blank.alias("first"), _terms(F.col("x.s")).alias("w"))
-    found = scratch.keep(found, "lines")
-    # Lengths of the lines' vectors: each distinct list of words once, its words by how many files have them.
-    lists = found.select("w").distinct().select("w", F.explode(F.array_distinct("w")).alias("u"))
+    found = scratch.keep(found.withColumn("unit", F.xxhash64("w")), "units")
+    # Each distinct list of words once: its words' counts, and in how many files they are.
+    words = found.select("unit", "w").dropDuplicates(["unit"]).select("unit", F.explode("w").alias("u")).groupBy("unit", "u").agg(F.count("*").alias("c"))
+    words = scratch.keep(words, "words")
     everywhere = base.select(F.explode(F.array_distinct(_terms(F.col("text")))).alias("u"))
-    files_with = everywhere.join(lists.select("u").distinct(), "u", "left_semi").groupBy("u").agg(F.count("*").alias("n"))
-    weight = F.size(F.filter("w", lambda z: z == F.col("u"))) * (F.log((F.lit(total) + 1) / (F.col("n") + 1)) + 1)
-    norms = lists.join(files_with, "u").groupBy("w").agg(F.sqrt(F.sum(weight * weight)).alias("norm"))
-    # Counts of the templates' words in a line, times the words' weights.
-    known = F.filter(F.array_distinct("w"), lambda u: F.map_contains_key(table, u))
-    weighted = F.map_from_entries(F.transform(known, lambda u: F.struct(u, F.size(F.filter("w", lambda z: z == u)) * F.element_at(table, u))))
-    found = found.join(norms, "w").select("id", "path", "tkey", "line", "first", weighted.alias("tf"), "norm")
-    scores = []
-    for name, v in sorted(vectors.items()):
-        dot = F.lit(0.0)
-        for w in sorted(v):
-            dot = dot + F.coalesce(F.element_at("tf", F.lit(w)), F.lit(0.0)) * F.lit(v[w])
-        # The order of a struct's fields: best cosine first, then the template's name.
-        scores.append(F.struct((-F.round(dot / F.col("norm"), 9)).alias("c"), F.lit(name).alias("name")))
-    found = found.withColumn("best", F.array_min(F.array(*scores))).where(-F.col("best.c") >= threshold)
+    files_with = everywhere.join(words.select("u").distinct(), "u", "left_semi").groupBy("u").agg(F.count("*").alias("n"))
+    weight = F.col("c") * (F.log((F.lit(total) + 1) / (F.col("n") + 1)) + 1)
+    weighted = scratch.keep(words.join(files_with, "u").select("unit", "u", weight.alias("x")), "weighted")
+    norms = weighted.groupBy("unit").agg(F.sqrt(F.sum(F.col("x") * F.col("x"))).alias("norm"))
+    # Bounded by the templates: a row a template and word.
+    rows = [(k, name, w, x) for k, (name, v) in enumerate(vectors) for w, x in sorted(v.items())]
+    told = F.broadcast(spark.createDataFrame(rows, "k int, name string, u string, y double"))
+    dots = weighted.join(told, "u").groupBy("unit", "k", "name").agg(F.sum(F.col("x") * F.col("y")).alias("dot"))
+    # The order of a struct's fields: best cosine first, then the licence's name.
+    best = dots.join(norms, "unit").groupBy("unit").agg(F.min(F.struct((-F.round(F.col("dot") / F.col("norm"), 9)).alias("c"), "name")).alias("best"))
+    found = found.join(best.where(-F.col("best.c") >= threshold), "unit")
     own = found.groupBy("id", "path", "tkey").agg(F.min(F.struct("best.c", "line", "best.name", "first")).alias("b"))
-    own = scratch.keep(own.select("id", "path", "tkey", F.col("b.name").alias("licence"), (-F.col("b.c")).alias("cosine"), F.col("b.line").alias("line"), (F.col("b.first") | F.coalesce(F.col("path").rlike(NAMES), F.lit(False))).alias("file")), "own")
+    own = scratch.keep(own.select("id", "path", "tkey", F.col("b.name").alias("licence"), (-F.col("b.c")).alias("cosine"), F.col("b.line").alias("line"), (F.col("b.first") | named).alias("file")), "own")
     folder = F.regexp_replace("path", "/?[^/]*$", "")
     rank = W.partitionBy("dir").orderBy(F.desc("cosine"), F.asc_nulls_last("id"), "licence")
     has = own.where("file and path is not null").withColumn("dir", folder).withColumn("r", F.row_number().over(rank)).where("r = 1").select(F.col("dir").alias("source_dir"), F.col("licence").alias("given"))
