@@ -29,6 +29,8 @@ from pyspark.sql import functions as F
 from .shared import Scratch, text_or_empty
 
 THRESHOLD = 0.8
+#: Words that a broadcast may hold; more are shuffled.
+BROADCAST_ROWS = 100_000
 #: How each licence's notices, titles and headers read.
 NOTICES = (
     ("AGPL-3.0", "This program is licensed under the GNU Affero General Public License, version 3."),
@@ -139,18 +141,25 @@ def scan(spark: SparkSession, files: DataFrame, id_col: str = "doc_id", path: Co
     found = scratch.keep(found.withColumn("unit", F.xxhash64("w")), "units")
     # Each distinct list of words once: its words' counts, and in how many files they are.
     words = found.select("unit", "w").dropDuplicates(["unit"]).select("unit", F.explode("w").alias("u")).groupBy("unit", "u").agg(F.count("*").alias("c"))
-    words = scratch.keep(words, "words")
-    everywhere = base.select(F.explode(F.array_distinct(_terms(F.col("text")))).alias("u"))
-    files_with = everywhere.join(words.select("u").distinct(), "u", "left_semi").groupBy("u").agg(F.count("*").alias("n"))
-    weight = F.col("c") * (F.log((F.lit(total) + 1) / (F.col("n") + 1)) + 1)
-    weighted = scratch.keep(words.join(files_with, "u").select("unit", "u", weight.alias("x")), "weighted")
-    norms = weighted.groupBy("unit").agg(F.sqrt(F.sum(F.col("x") * F.col("x"))).alias("norm"))
-    # Bounded by the templates: a row a template and word.
+    # Bounded by the templates: a row a word, and a row a template and word.
+    idf = {w: math.log((total + 1) / (counts.get(w, 0) + 1)) + 1 for w in vocabulary}
+    known = F.broadcast(spark.createDataFrame(sorted(idf.items()), "u string, idf double"))
     rows = [(k, name, w, x) for k, (name, v) in enumerate(vectors) for w, x in sorted(v.items())]
     told = F.broadcast(spark.createDataFrame(rows, "k int, name string, u string, y double"))
-    dots = weighted.join(told, "u").groupBy("unit", "k", "name").agg(F.sum(F.col("x") * F.col("y")).alias("dot"))
-    # The order of a struct's fields: best cosine first, then the licence's name.
-    best = dots.join(norms, "unit").groupBy("unit").agg(F.min(F.struct((-F.round(F.col("dot") / F.col("norm"), 9)).alias("c"), "name")).alias("best"))
+    words = scratch.keep(words.join(known, "u", "left"), "words")
+    dots = words.where("idf is not null").join(told, "u").groupBy("unit", "k", "name").agg(F.sum(F.col("c") * F.col("idf") * F.col("y")).alias("dot"))
+    best = dots.groupBy("unit").agg(F.min(F.struct((-F.round("dot", 12)).alias("d"), "name")).alias("best")).select("unit", (-F.col("best.d")).alias("dot"), F.col("best.name").alias("name"))
+    # No word weighs less than 1. What falls short even so needs no frequencies of its other words.
+    least = words.groupBy("unit").agg(F.sum(F.coalesce("idf", F.lit(1.0)) * F.col("c") * F.coalesce("idf", F.lit(1.0)) * F.col("c")).alias("s"))
+    best = scratch.keep(best.join(least, "unit").where(F.col("dot") / F.sqrt("s") >= threshold - 1e-9).drop("s"), "best")
+    words = scratch.keep(words.join(best.select("unit"), "unit", "left_semi"), "chosen")
+    other = scratch.keep(words.where("idf is null").select("u").distinct(), "other")
+    other = F.broadcast(other) if other.count() <= BROADCAST_ROWS else other
+    files_with = base.select(F.explode(F.array_distinct(_terms(F.col("text")))).alias("u")).join(other, "u", "left_semi").groupBy("u").agg(F.count("*").alias("n"))
+    weight = F.col("c") * F.coalesce("idf", F.log((F.lit(total) + 1) / (F.col("n") + 1)) + 1)
+    norms = words.join(files_with, "u", "left").groupBy("unit").agg(F.sqrt(F.sum(weight * weight)).alias("norm"))
+    # The best template of a unit is that of the largest product, as they share the unit's length.
+    best = best.join(norms, "unit").select("unit", F.struct((-F.round(F.col("dot") / F.col("norm"), 9)).alias("c"), "name").alias("best"))
     found = found.join(best.where(-F.col("best.c") >= threshold), "unit")
     own = found.groupBy("id", "path", "tkey").agg(F.min(F.struct("best.c", "line", "best.name", "first")).alias("b"))
     own = scratch.keep(own.select("id", "path", "tkey", F.col("b.name").alias("licence"), (-F.col("b.c")).alias("cosine"), F.col("b.line").alias("line"), (F.col("b.first") | named).alias("file")), "own")
