@@ -17,7 +17,7 @@ from __future__ import annotations
 
 import zlib
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field
 from operator import eq
 
@@ -95,22 +95,23 @@ class Model:
         return 1 / (1 + np.exp(-np.clip(values[:, None] - self.thresholds, -40, 40)))
 
 
-def train(texts: list[str], grades: np.ndarray, scale: int) -> Model:
+def train(texts: Iterable[str], grades: np.ndarray, scale: int) -> Model:
     """Maximum of the ridge-penalised likelihood, by full gradients with per-weight steps."""
     steps = scale - 1
     if steps < 1 or len(set(grades.tolist())) < 2:
         only = int(grades[0]) if len(grades) else 0
         return Model(np.zeros(BUCKETS), np.where(np.arange(1, steps + 1) <= only, -40.0, 40.0), scale)
-    cols, vals, rows = [], [], []
-    for i, t in enumerate(texts):
+    cols, vals = [], []
+    for t in texts:
         words = t.split()
         counts = Counter(b for w, c in Counter(words).items() for b in buckets(w) * c)
         counts[AGAIN] += repeats(words)
-        cols.append(np.fromiter(counts, np.int64, len(counts)))
-        vals.append(np.fromiter(counts.values(), float, len(counts)) / max(1, len(words)) ** 0.5)
-        rows.append(np.full(len(counts), i))
-    col, val, row = np.concatenate(cols), np.concatenate(vals), np.concatenate(rows)
-    n, y = len(texts), np.asarray(grades)
+        cols.append(np.fromiter(counts, np.int32, len(counts)))
+        vals.append((np.fromiter(counts.values(), float, len(counts)) / max(1, len(words)) ** 0.5).astype(np.float32))
+    row = np.repeat(np.arange(len(cols), dtype=np.int32), [len(c) for c in cols])
+    col, val = np.concatenate(cols), np.concatenate(vals)
+    del cols, vals  # the driver's memory is small
+    n, y = len(grades), np.asarray(grades)
     w = np.zeros(BUCKETS)
     # Thresholds as a first one and positive gaps, so that they stay in order.
     share = np.array([(y >= k).mean() for k in range(1, scale)]).clip(1e-3, 1 - 1e-3)
@@ -147,7 +148,16 @@ def fit(documents: DataFrame, ratings: DataFrame, scale: int, id_col: str = "doc
     texts = documents.select(F.col(id_col).alias("id"), text_or_empty(F.col(text_col)).alias("text"))
     # picked has at most that many rows.
     sample = texts.join(F.broadcast(picked), "id").orderBy(F.xxhash64("id"), "id").toPandas().drop_duplicates("id").head(rows)
-    return train(sample["text"].tolist(), sample["grade"].to_numpy(dtype=int), scale)
+    texts, grades = sample["text"].tolist(), sample["grade"].to_numpy(dtype=int)
+    del sample
+    return train(_used_up(texts), grades, scale)
+
+
+def _used_up(texts: list[str]) -> Iterator[str]:
+    """The texts in their order, each of which goes once it was looked at."""
+    texts.reverse()
+    while texts:
+        yield texts.pop()
 
 
 def score(documents: DataFrame, model: Model, text_col: str = "text", keep_from: int = 1, least: float = 0.5) -> DataFrame:

@@ -226,13 +226,19 @@ def resembling(scratch: Scratch, prints: DataFrame, texts: DataFrame, edges: Dat
     keyed = scratch.keep(keyed.join(often, "key"), "keyed")
     stars = keyed.where("fp != first.fp").select(F.col("first.tkey").alias("ta"), F.col("first.fp").alias("a"), F.col("tkey").alias("tb"), F.col("fp").alias("b")).distinct()
     edges = scratch.keep(edges.unionByName(_verified(scratch, scratch.keep(stars, "stars"), texts, words, jaccard)), "star_links")
+    scratch.drop("stars", "texts", "bit_links")
     roots = scratch.keep(components(scratch, edges, "a", "b"), "roots")
     member = keyed.join(roots, keyed.fp == roots.node, "left").select("key", "tkey", "fp", F.coalesce("root", "fp").alias("root"))
     mixed = member.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo < hi").select("key")
     mixed = scratch.keep(member.join(mixed, "key", "left_semi"), "mixed")
+    scratch.drop("keyed", "roots")
     other = mixed.select("key", F.col("tkey").alias("tb"), F.col("fp").alias("b"), F.col("root").alias("other"))
     rest = mixed.join(other, "key").where("tkey < tb and root != other").select(F.col("tkey").alias("ta"), F.col("fp").alias("a"), "tb", "b").distinct()
-    return scratch.keep(edges.unionByName(_verified(scratch, scratch.keep(rest, "rest"), texts, words, jaccard)), "links")
+    rest = scratch.keep(rest, "rest")
+    scratch.drop("mixed")
+    links = scratch.keep(edges.unionByName(_verified(scratch, rest, texts, words, jaccard)), "links")
+    scratch.drop("rest", "texts", "star_links")
+    return links
 
 
 def _classes(spark: SparkSession, scratch: Scratch, prints: DataFrame, radius: int, extra: int, shard_rows: int, more=None) -> DataFrame:
