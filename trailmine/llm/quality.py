@@ -6,8 +6,8 @@ the text's score less the k-th threshold, which gives the expected grade and the
 probabilities for selection. Features are a text's words, the words' shapes (case, closing
 marks, length) and repetitions of the word before, hashed to ``BUCKETS``, as counts over the square root of the number of words.
 
-Fit: at most ``SAMPLE_ROWS`` rated documents, their whole texts, by the order of a hash of the id.
-Scoring covers all rows and whole texts.
+Fit: at most ``SAMPLE_ROWS`` rated documents, their whole texts, by the order of a hash of the id. The
+executors count the features; only those, at most ``BUCKETS`` a document, reach the driver. Scoring covers all rows and whole texts.
 
 Defined cases: a null or empty text has the score zero; a null id keeps its row; with one grade
 only, or none, every document gets that grade (the lowest); repeated rows each get their row.
@@ -25,12 +25,14 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .shared import text_or_empty
 
 BUCKETS = 1 << 16
 SAMPLE_ROWS = 8000
 ROUNDS = 150
+BLOCK_ROWS = 500
 RIDGE = 1e-3
 REMEMBERED = 1 << 18
 #: Longer words are not remembered.
@@ -95,22 +97,33 @@ class Model:
         return 1 / (1 + np.exp(-np.clip(values[:, None] - self.thresholds, -40, 40)))
 
 
+def features(text: str) -> tuple[np.ndarray, np.ndarray]:
+    """The buckets of a whole text and their values."""
+    words = text.split()
+    counts = Counter(b for w, c in Counter(words).items() for b in buckets(w) * c)
+    counts[AGAIN] += repeats(words)
+    values = np.fromiter(counts.values(), float, len(counts)) / max(1, len(words)) ** 0.5
+    return np.fromiter(counts, np.int32, len(counts)), values.astype(np.float32)
+
+
 def train(texts: Iterable[str], grades: np.ndarray, scale: int) -> Model:
-    """Maximum of the ridge-penalised likelihood, by full gradients with per-weight steps."""
+    """A model of texts with grades 0..scale-1."""
+    return maximise([features(t) for t in texts], grades, scale)
+
+
+def maximise(rows: list[tuple[np.ndarray, np.ndarray]], grades: np.ndarray, scale: int) -> Model:
+    """Maximum of the ridge-penalised likelihood, by full gradients with per-weight steps; uses up the list of features."""
     steps = scale - 1
     if steps < 1 or len(set(grades.tolist())) < 2:
         only = int(grades[0]) if len(grades) else 0
         return Model(np.zeros(BUCKETS), np.where(np.arange(1, steps + 1) <= only, -40.0, 40.0), scale)
-    cols, vals = [], []
-    for t in texts:
-        words = t.split()
-        counts = Counter(b for w, c in Counter(words).items() for b in buckets(w) * c)
-        counts[AGAIN] += repeats(words)
-        cols.append(np.fromiter(counts, np.int32, len(counts)))
-        vals.append((np.fromiter(counts.values(), float, len(counts)) / max(1, len(words)) ** 0.5).astype(np.float32))
-    row = np.repeat(np.arange(len(cols), dtype=np.int32), [len(c) for c in cols])
-    col, val = np.concatenate(cols), np.concatenate(vals)
-    del cols, vals  # the driver's memory is small
+    # Blocks of documents: a gradient's intermediate arrays are as long as a block, for the driver's memory is small.
+    blocks = []
+    for at in range(0, len(rows), BLOCK_ROWS):
+        part = rows[at : at + BLOCK_ROWS]
+        rows[at : at + BLOCK_ROWS] = [None] * len(part)
+        local = np.repeat(np.arange(len(part), dtype=np.int32), [len(c) for c, _ in part])
+        blocks.append((at, len(part), local, np.concatenate([c for c, _ in part]), np.concatenate([x for _, x in part])))
     n, y = len(grades), np.asarray(grades)
     w = np.zeros(BUCKETS)
     # Thresholds as a first one and positive gaps, so that they stay in order.
@@ -121,7 +134,7 @@ def train(texts: Iterable[str], grades: np.ndarray, scale: int) -> Model:
     for it in range(1, ROUNDS + 1):
         gaps = np.exp(theta[1:])
         t = np.concatenate((theta[:1], theta[0] + np.cumsum(gaps)))
-        f = np.bincount(row, weights=val * w[col], minlength=n)
+        f = np.concatenate([np.bincount(row, weights=val * w[col], minlength=size) for _, size, row, col, val in blocks])
         # tail[k] = P(grade >= k), with 1 and 0 at the ends; P(grade = y) is a difference of two.
         tail = np.column_stack((np.ones(n), 1 / (1 + np.exp(-np.clip(f[:, None] - t, -40, 40))), np.zeros(n)))
         hi, lo = tail[np.arange(n), y], tail[np.arange(n), y + 1]
@@ -131,7 +144,9 @@ def train(texts: Iterable[str], grades: np.ndarray, scale: int) -> Model:
         gt = np.zeros(steps)
         for k in range(steps):  # d/dt_k: the upper end's threshold is t[y-1], the lower end's t[y]
             gt[k] = (np.where(y == k + 1, dh / p, 0) - np.where(y == k, dl / p, 0)).sum() / n
-        gw = np.bincount(col, weights=val * gf[row], minlength=BUCKETS) + RIDGE * w / n
+        gw = RIDGE * w / n
+        for at, _, row, col, val in blocks:
+            gw += np.bincount(col, weights=val * gf[at + row], minlength=BUCKETS)
         gtheta = np.concatenate(([gt.sum()], np.cumsum(gt[::-1])[::-1][1:] * gaps))
         for x, g, i in ((w, gw, 0), (theta, gtheta, 1)):
             m[i] = 0.9 * m[i] + 0.1 * g
@@ -146,18 +161,20 @@ def fit(documents: DataFrame, ratings: DataFrame, scale: int, id_col: str = "doc
     marks = ratings.where(F.col(id_col).isNotNull() & F.col(grade_col).between(0, scale - 1)).groupBy(F.col(id_col).alias("id")).agg(F.min(grade_col).cast("int").alias("grade"))
     picked = marks.orderBy(F.xxhash64("id"), "id").limit(rows)
     texts = documents.select(F.col(id_col).alias("id"), text_or_empty(F.col(text_col)).alias("text"))
-    # picked has at most that many rows.
-    sample = texts.join(F.broadcast(picked), "id").orderBy(F.xxhash64("id"), "id").toPandas().drop_duplicates("id").head(rows)
-    texts, grades = sample["text"].tolist(), sample["grade"].to_numpy(dtype=int)
-    del sample
-    return train(_used_up(texts), grades, scale)
-
 
-def _used_up(texts: list[str]) -> Iterator[str]:
-    """The texts in their order, each of which goes once it was looked at."""
-    texts.reverse()
-    while texts:
-        yield texts.pop()
+    def counted(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for b in batches:
+            found = [features(t) for t in b["text"]]
+            yield pd.DataFrame({"id": b["id"], "grade": b["grade"], "cols": [c.tobytes() for c, _ in found], "vals": [x.tobytes() for _, x in found]})
+
+    # picked has at most that many rows; features are counted by the executors, so no text reaches the driver.
+    shape = T.StructType([picked.schema["id"], picked.schema["grade"], T.StructField("cols", T.BinaryType()), T.StructField("vals", T.BinaryType())])
+    sample = texts.join(F.broadcast(picked), "id").select("id", "grade", "text").mapInPandas(counted, shape).orderBy(F.xxhash64("id"), "id").toPandas()
+    sample = sample.drop_duplicates("id").head(rows)
+    grades = sample["grade"].to_numpy(dtype=int)
+    found = [(np.frombuffer(c, np.int32), np.frombuffer(x, np.float32)) for c, x in zip(sample["cols"], sample["vals"], strict=True)]
+    del sample
+    return maximise(found, grades, scale)
 
 
 def score(documents: DataFrame, model: Model, text_col: str = "text", keep_from: int = 1, least: float = 0.5) -> DataFrame:
