@@ -22,6 +22,7 @@ from itertools import combinations
 import numpy as np
 import pandas as pd
 import xxhash
+import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -139,21 +140,22 @@ def _bits(block: tuple[int, int]) -> F.Column:
 
 
 def fingerprints(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = SHINGLE_WORDS, bands: bool = False) -> DataFrame:
-    """(id, tkey, fp): fp as a signed long, tkey a hash of the text; one row per input row. With bands, their keys as well."""
+    """(id, tkey, fp): fp as a signed long, tkey a hash of the text; one row per input row. With bands, their keys and the number of different shingles as well."""
     rows = df.select(F.col(id_col).cast("long").alias("id"), text_or_empty(F.col(text_col)).alias("text")).withColumn("tkey", F.xxhash64("text"))
 
     def stage(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
-            fp, keys = np.zeros(len(b), np.uint64), []
+            fp, keys, sizes = np.zeros(len(b), np.uint64), [], []
             for i, t in enumerate(b["text"]):
                 h = shingles(t, words)
                 fp[i] = _print(h)
                 if bands:
                     keys.append(band_keys(h))
+                    sizes.append(len(np.unique(h)))
             out = pd.DataFrame({"id": b["id"].astype("Int64"), "tkey": b["tkey"], "fp": fp.view(np.int64)})
-            yield out.assign(keys=keys) if bands else out
+            yield out.assign(keys=keys, n=np.array(sizes, np.int64)) if bands else out
 
-    return rows.mapInPandas(stage, "id long, tkey long, fp long" + (", keys array<long>" if bands else ""))
+    return rows.mapInPandas(stage, "id long, tkey long, fp long" + (", keys array<long>, n long" if bands else ""))
 
 
 def link_shards(distinct: DataFrame, radius: int = RADIUS, extra: int = EXTRA, shard_rows: int = SHARD_ROWS) -> DataFrame:
@@ -197,6 +199,22 @@ def link_shards(distinct: DataFrame, radius: int = RADIUS, extra: int = EXTRA, s
     return found.unionByName(edges) if edges is not None else found
 
 
+def packed_texts(df: DataFrame, text_col: str = "text") -> DataFrame:
+    """(tkey, text): the key and the compressed bytes of each row's text, as whole texts travel and are stored several times."""
+
+    def pack(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        squeeze = zstandard.ZstdCompressor(level=3).compress
+        for b in batches:
+            yield pd.DataFrame({"tkey": b["tkey"], "text": [squeeze(t.encode("utf-8", "surrogatepass")) for t in b["text"]]})
+
+    return df.select(text_or_empty(F.col(text_col)).alias("text")).select(F.xxhash64("text").alias("tkey"), "text").mapInPandas(pack, "tkey long, text binary")
+
+
+def _sizes_allow(m: F.Column, n: F.Column, jaccard: float) -> F.Column:
+    """Whether sets of m and n shingles can have that similarity at all."""
+    return F.least(m, n) >= F.greatest(m, n) * jaccard - 1e-9
+
+
 def _verified(scratch: Scratch, pairs: DataFrame, texts: DataFrame, words: int, jaccard: float) -> DataFrame:
     """(a, b) of the pairs (ta, a, tb, b) of texts whose sets of shingles have that Jaccard similarity or more."""
     wanted = pairs.select(F.explode(F.array("ta", "tb")).alias("tkey")).distinct()
@@ -204,10 +222,15 @@ def _verified(scratch: Scratch, pairs: DataFrame, texts: DataFrame, words: int,
     both = pairs.join(texts.select(F.col("tkey").alias("ta"), F.col("text").alias("x")), "ta").join(texts.select(F.col("tkey").alias("tb"), F.col("text").alias("y")), "tb")
 
     def compare(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        unpack = zstandard.ZstdDecompressor().decompress
+
+        def sets(packed: bytes) -> np.ndarray:
+            return np.unique(shingles(unpack(packed).decode("utf-8", "surrogatepass"), words))
+
         for p in batches:
             keep = np.zeros(len(p), bool)
             for i, (x, y) in enumerate(zip(p["x"], p["y"], strict=True)):
-                x, y = np.unique(shingles(x, words)), np.unique(shingles(y, words))
+                x, y = sets(x), sets(y)
                 common = len(np.intersect1d(x, y, assume_unique=True))
                 keep[i] = common >= jaccard * (len(x) + len(y) - common) - 1e-9
             yield p.loc[keep, ["a", "b"]]
@@ -221,19 +244,19 @@ def resembling(scratch: Scratch, prints: DataFrame, texts: DataFrame, edges: Dat
     Texts that share a band are candidates. First each meets the least one of its band, which
     connects large groups by few pairs; then all candidates that are not connected yet meet.
     """
-    keyed = prints.dropDuplicates(["tkey"]).select("tkey", "fp", F.explode("keys").alias("key"))
-    often = keyed.groupBy("key").agg(F.min(F.struct("tkey", "fp")).alias("first"), F.count("*").alias("n")).where("n > 1").select("key", "first")
+    keyed = prints.dropDuplicates(["tkey"]).select("tkey", "fp", "n", F.explode("keys").alias("key"))
+    often = keyed.groupBy("key").agg(F.min(F.struct("tkey", "fp", "n")).alias("first"), F.count("*").alias("rows")).where("rows > 1").select("key", "first")
     keyed = scratch.keep(keyed.join(often, "key"), "keyed")
-    stars = keyed.where("fp != first.fp").select(F.col("first.tkey").alias("ta"), F.col("first.fp").alias("a"), F.col("tkey").alias("tb"), F.col("fp").alias("b")).distinct()
+    stars = keyed.where((F.col("fp") != F.col("first.fp")) & _sizes_allow(F.col("n"), F.col("first.n"), jaccard)).select(F.col("first.tkey").alias("ta"), F.col("first.fp").alias("a"), F.col("tkey").alias("tb"), F.col("fp").alias("b")).distinct()
     edges = scratch.keep(edges.unionByName(_verified(scratch, scratch.keep(stars, "stars"), texts, words, jaccard)), "star_links")
     scratch.drop("stars", "texts", "bit_links")
     roots = scratch.keep(components(scratch, edges, "a", "b"), "roots")
-    member = keyed.join(roots, keyed.fp == roots.node, "left").select("key", "tkey", "fp", F.coalesce("root", "fp").alias("root"))
+    member = keyed.join(roots, keyed.fp == roots.node, "left").select("key", "tkey", "fp", "n", F.coalesce("root", "fp").alias("root"))
     mixed = member.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo < hi").select("key")
     mixed = scratch.keep(member.join(mixed, "key", "left_semi"), "mixed")
     scratch.drop("keyed", "roots")
-    other = mixed.select("key", F.col("tkey").alias("tb"), F.col("fp").alias("b"), F.col("root").alias("other"))
-    rest = mixed.join(other, "key").where("tkey < tb and root != other").select(F.col("tkey").alias("ta"), F.col("fp").alias("a"), "tb", "b").distinct()
+    other = mixed.select("key", F.col("tkey").alias("tb"), F.col("fp").alias("b"), F.col("n").alias("m"), F.col("root").alias("other"))
+    rest = mixed.join(other, "key").where((F.col("tkey") < F.col("tb")) & (F.col("root") != F.col("other")) & _sizes_allow(F.col("n"), F.col("m"), jaccard)).select(F.col("tkey").alias("ta"), F.col("fp").alias("a"), "tb", "b").distinct()
     rest = scratch.keep(rest, "rest")
     scratch.drop("mixed")
     links = scratch.keep(edges.unionByName(_verified(scratch, rest, texts, words, jaccard)), "links")
@@ -268,7 +291,7 @@ def keep_one(spark: SparkSession, df: DataFrame, id_col: str = "doc_id", text_co
     prints = scratch.keep(fingerprints(df, id_col, text_col, words, jaccard is not None), "prints")
     more = None
     if jaccard is not None:
-        texts = df.select(text_or_empty(F.col(text_col)).alias("text")).select(F.xxhash64("text").alias("tkey"), "text")
+        texts = packed_texts(df, text_col)
         more = lambda edges: resembling(scratch, prints, texts, scratch.keep(edges, "bit_links"), words, jaccard)
     classes = scratch.keep(_classes(spark, scratch, prints.select("id", "fp"), radius, extra, shard_rows, more).select("fp", "root"), "classes")
     order = F.struct(F.col("id").isNull().alias("none"), "id", "tkey")
