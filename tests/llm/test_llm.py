@@ -576,6 +576,15 @@ def test_pipeline_stages_take_odd_rows(spark, data, odd):
             out.count()
 
 
+@pytest.mark.parametrize("master", ["spark://host:7077", "yarn", "local-cluster[3,2,1000]"])
+def test_a_cluster_must_name_its_shared_folder(master):
+    from types import SimpleNamespace as Some
+
+    context = Some(master=master, getCheckpointDir=lambda: None)
+    with pytest.raises(ValueError, match="checkpoint"):
+        shared.shared_folder(Some(conf=Some(get=lambda key, default: default), sparkContext=context))
+
+
 def test_groups_stay_whole():
     import pandas as pd
 
