@@ -17,9 +17,11 @@ BROADCAST_ROWS = 200_000
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """df with its lineage cut by a reliable checkpoint, in the folder that the cluster names; a temporary one only where none is set."""
+    """df with its lineage cut by a reliable checkpoint, in the folder that the cluster names; a temporary one only where none is set and Spark runs in one process."""
     context = df.sparkSession.sparkContext
     if not df.sparkSession.conf.get("spark.checkpoint.dir", None) and context.getCheckpointDir() is None:
+        if not context.master.startswith("local") or context.master.startswith("local-cluster"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
         folder = tempfile.mkdtemp(prefix="trailmine-lineage-")
         atexit.register(shutil.rmtree, folder, ignore_errors=True)
         context.setCheckpointDir(f"file://{folder}")
