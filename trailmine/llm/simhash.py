@@ -245,9 +245,11 @@ def resembling(scratch: Scratch, prints: DataFrame, texts: DataFrame, edges: Dat
     connects large groups by few pairs; then all candidates that are not connected yet meet.
     """
     keyed = prints.dropDuplicates(["tkey"]).select("tkey", "fp", "n", F.explode("keys").alias("key"))
-    often = keyed.groupBy("key").agg(F.min(F.struct("tkey", "fp", "n")).alias("first"), F.count("*").alias("rows")).where("rows > 1").select("key", "first")
+    often = keyed.groupBy("key").agg(F.min("tkey").alias("first"), F.max("tkey").alias("last")).where("first < last").select("key", "first")
     keyed = scratch.keep(keyed.join(often, "key"), "keyed")
-    stars = keyed.where((F.col("fp") != F.col("first.fp")) & _sizes_allow(F.col("n"), F.col("first.n"), jaccard)).select(F.col("first.tkey").alias("ta"), F.col("first.fp").alias("a"), F.col("tkey").alias("tb"), F.col("fp").alias("b")).distinct()
+    firsts = keyed.where("tkey = first").select("key", F.col("fp").alias("a"), F.col("n").alias("m"))
+    others = keyed.where("tkey > first").select("key", F.col("first").alias("ta"), F.col("tkey").alias("tb"), F.col("fp").alias("b"), "n")
+    stars = others.join(firsts, "key").where((F.col("a") != F.col("b")) & _sizes_allow(F.col("n"), F.col("m"), jaccard)).select("ta", "a", "tb", "b").distinct()
     edges = scratch.keep(edges.unionByName(_verified(scratch, scratch.keep(stars, "stars"), texts, words, jaccard)), "star_links")
     scratch.drop("stars", "texts", "bit_links")
     roots = scratch.keep(components(scratch, edges, "a", "b"), "roots")
