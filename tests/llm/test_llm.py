@@ -599,3 +599,21 @@ def test_components_of_a_long_path(spark):
     edges = [(i, i + 1) for i in range(200)] + [(500, 501), (501, 502), (700, 700)]
     got = {r["node"]: r["root"] for r in shared.components(shared.Scratch(spark, "c"), spark.createDataFrame(edges, "a long, b long"), "a", "b").collect()}
     assert got == {**{i: 0 for i in range(1, 201)}, 501: 500, 502: 500}
+
+
+def test_sketches_keep_pairs_at_the_similarity_and_bound_the_rest(spark):
+    from trailmine.llm import simhash
+
+    r = np.random.default_rng(11)
+    rows, expected = [], []
+    for i in range(120):
+        n, j = int(r.integers(30, 300)), (0.8, 0.5)[i % 2]
+        common = int(np.ceil(2 * n * j / (1 + j)))
+        h = np.unique(r.integers(0, 1 << 64, 2 * n - common, dtype=np.uint64, endpoint=False))
+        r.shuffle(h)
+        rows.append((simhash.sketch(h[:n]).tolist(), simhash.sketch(h[n - common :]).tolist()))
+        expected.append(i % 2 == 0)
+    pairs = spark.createDataFrame(rows, "x array<long>, y array<long>")
+    kept = [k for (k,) in pairs.select(simhash._sketches_allow(F.col("x"), F.col("y"), 0.8)).collect()]
+    assert kept == expected
+    assert simhash.sketch(np.zeros(0, np.uint64)).shape == (simhash.SKETCH_BITS // 64,)

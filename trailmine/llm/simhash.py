@@ -38,6 +38,11 @@ _BLOCK = 1 << 14
 BANDS, BAND_ROWS = 32, 4
 _FACTORS = np.random.default_rng(42).integers(0, 1 << 63, BANDS * BAND_ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _TERMS = np.random.default_rng(43).integers(0, 1 << 63, BANDS * BAND_ROWS, dtype=np.uint64)
+#: Bits of a sketch, and the standard deviations that its distance may lie above the one expected: at most one in 20 million pairs of the similarity asked for does.
+SKETCH_BITS, SKETCH_MARGIN = 2048, 5.4
+_SKETCH_FACTORS = np.random.default_rng(44).integers(0, 1 << 63, SKETCH_BITS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+_SKETCH_TERMS = np.random.default_rng(45).integers(0, 1 << 63, SKETCH_BITS, dtype=np.uint64)
+_MIX = np.uint64(0xFF51AFD7ED558CCD)
 
 
 def shingles(text: str, words: int = SHINGLE_WORDS) -> np.ndarray:
@@ -68,16 +73,30 @@ def fingerprint(text: str, words: int = SHINGLE_WORDS) -> int:
     return _print(shingles(text, words))
 
 
+def _least(hashes: np.ndarray, factors: np.ndarray, terms: np.ndarray) -> np.ndarray:
+    """The least value of a set under each of the random orders."""
+    least, step = np.full(len(factors), (1 << 64) - 1, np.uint64), (1 << 16) // len(factors)
+    for at in range(0, len(hashes), step):
+        np.minimum(least, (factors[:, None] * hashes[None, at : at + step] + terms[:, None]).min(axis=1), out=least)
+    return least
+
+
 def band_keys(hashes: np.ndarray) -> list[int]:
     """A key for each band of least values under random orders; sets that share a key may resemble each other."""
     if not len(hashes):
         return []
-    least = np.full(len(_FACTORS), (1 << 64) - 1, np.uint64)
-    for at in range(0, len(hashes), 512):
-        np.minimum(least, (_FACTORS[:, None] * hashes[None, at : at + 512] + _TERMS[:, None]).min(axis=1), out=least)
+    least = _least(hashes, _FACTORS, _TERMS)
     return [xxhash.xxh64_intdigest(row.tobytes(), k) - (1 << 63) for k, row in enumerate(least.reshape(BANDS, -1))]
 
 
+def sketch(hashes: np.ndarray) -> np.ndarray:
+    """One bit of the least value under each of many orders, as 32 longs: two sets of Jaccard similarity j differ in (1 - j) / 2 of the bits on average."""
+    least = _least(np.unique(hashes), _SKETCH_FACTORS, _SKETCH_TERMS)
+    least = (least ^ (least >> np.uint64(33))) * _MIX
+    least = (least ^ (least >> np.uint64(33))) * _MIX
+    return np.packbits((least >> np.uint64(63)).astype(np.uint8), bitorder="little").view(np.int64)
+
+
 class BKTree:
     """Distinct 64-bit values; ``pairs`` lists all within a radius. All queries walk together, node depth by node depth."""
 
@@ -215,6 +234,24 @@ def _sizes_allow(m: F.Column, n: F.Column, jaccard: float) -> F.Column:
     return F.least(m, n) >= F.greatest(m, n) * jaccard - 1e-9
 
 
+def sketches(texts: DataFrame, words: int) -> DataFrame:
+    """(tkey, sketch) of compressed texts."""
+
+    def stage(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        unpack = zstandard.ZstdDecompressor().decompress
+        for b in batches:
+            yield pd.DataFrame({"tkey": b["tkey"], "sketch": [sketch(shingles(unpack(t).decode("utf-8", "surrogatepass"), words)) for t in b["text"]]})
+
+    return texts.select("tkey", "text").mapInPandas(stage, "tkey long, sketch array<long>")
+
+
+def _sketches_allow(x: F.Column, y: F.Column, jaccard: float) -> F.Column:
+    """Whether sketches are as near as those of sets of that Jaccard similarity, by the margin."""
+    p = (1 - jaccard) / 2
+    most = SKETCH_BITS * p + SKETCH_MARGIN * (SKETCH_BITS * p * (1 - p)) ** 0.5
+    return sum((F.bit_count(x[i].bitwiseXOR(y[i])) for i in range(SKETCH_BITS // 64)), F.lit(0)) <= int(most)
+
+
 def _verified(scratch: Scratch, pairs: DataFrame, texts: DataFrame, words: int, jaccard: float) -> DataFrame:
     """(a, b) of the pairs (ta, a, tb, b) of texts whose sets of shingles have that Jaccard similarity or more."""
     wanted = pairs.select(F.explode(F.array("ta", "tb")).alias("tkey")).distinct()
@@ -242,7 +279,8 @@ def resembling(scratch: Scratch, prints: DataFrame, texts: DataFrame, edges: Dat
     """The edges (a, b), and more of them, so that all texts of that Jaccard similarity are connected.
 
     Texts that share a band are candidates. First each meets the least one of its band, which
-    connects large groups by few pairs; then all candidates that are not connected yet meet.
+    connects large groups by few pairs; then all candidates that are not connected yet meet, if their
+    sketches are near enough: in a group of texts that resemble each other by less, few pairs leave the join.
     """
     keyed = prints.dropDuplicates(["tkey"]).select("tkey", "fp", "n", F.explode("keys").alias("key"))
     often = keyed.groupBy("key").agg(F.min("tkey").alias("first"), F.max("tkey").alias("last")).where("first < last").select("key", "first")
@@ -257,10 +295,13 @@ def resembling(scratch: Scratch, prints: DataFrame, texts: DataFrame, edges: Dat
     mixed = member.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo < hi").select("key")
     mixed = scratch.keep(member.join(mixed, "key", "left_semi"), "mixed")
     scratch.drop("keyed", "roots")
-    other = mixed.select("key", F.col("tkey").alias("tb"), F.col("fp").alias("b"), F.col("n").alias("m"), F.col("root").alias("other"))
-    rest = mixed.join(other, "key").where((F.col("tkey") < F.col("tb")) & (F.col("root") != F.col("other")) & _sizes_allow(F.col("n"), F.col("m"), jaccard)).select(F.col("tkey").alias("ta"), F.col("fp").alias("a"), "tb", "b").distinct()
+    texts = scratch.keep(texts.join(mixed.select("tkey").distinct(), "tkey", "left_semi").dropDuplicates(["tkey"]), "texts")
+    mixed = mixed.join(scratch.keep(sketches(texts, words), "sketches"), "tkey")
+    other = mixed.select("key", F.col("tkey").alias("tb"), F.col("fp").alias("b"), F.col("n").alias("m"), F.col("root").alias("other"), F.col("sketch").alias("near"))
+    far = (F.col("tkey") < F.col("tb")) & (F.col("root") != F.col("other")) & _sizes_allow(F.col("n"), F.col("m"), jaccard)
+    rest = mixed.join(other, "key").where(far & _sketches_allow(F.col("sketch"), F.col("near"), jaccard)).select(F.col("tkey").alias("ta"), F.col("fp").alias("a"), "tb", "b").distinct()
     rest = scratch.keep(rest, "rest")
-    scratch.drop("mixed")
+    scratch.drop("mixed", "sketches")
     links = scratch.keep(edges.unionByName(_verified(scratch, rest, texts, words, jaccard)), "links")
     scratch.drop("rest", "texts", "star_links")
     return links
