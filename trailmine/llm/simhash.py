@@ -235,14 +235,15 @@ def _sizes_allow(m: F.Column, n: F.Column, jaccard: float) -> F.Column:
 
 
 def sketches(texts: DataFrame, words: int) -> DataFrame:
-    """(tkey, sketch) of compressed texts."""
+    """(tkey, keys, sketch) of compressed texts; keys are those of their bands."""
 
     def stage(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         unpack = zstandard.ZstdDecompressor().decompress
         for b in batches:
-            yield pd.DataFrame({"tkey": b["tkey"], "sketch": [sketch(shingles(unpack(t).decode("utf-8", "surrogatepass"), words)) for t in b["text"]]})
+            sets = [shingles(unpack(t).decode("utf-8", "surrogatepass"), words) for t in b["text"]]
+            yield pd.DataFrame({"tkey": b["tkey"], "keys": [band_keys(h) for h in sets], "sketch": [sketch(h) for h in sets]})
 
-    return texts.select("tkey", "text").mapInPandas(stage, "tkey long, sketch array<long>")
+    return texts.select("tkey", "text").mapInPandas(stage, "tkey long, keys array<long>, sketch array<long>")
 
 
 def _sketches_allow(x: F.Column, y: F.Column, jaccard: float) -> F.Column:
@@ -280,7 +281,8 @@ def resembling(scratch: Scratch, prints: DataFrame, texts: DataFrame, edges: Dat
 
     Texts that share a band are candidates. First each meets the least one of its band, which
     connects large groups by few pairs; then all candidates that are not connected yet meet, if their
-    sketches are near enough: in a group of texts that resemble each other by less, few pairs leave the join.
+    sketches are near enough, and once however many bands they share: in a group of texts that resemble
+    each other by less, few pairs leave the join.
     """
     keyed = prints.dropDuplicates(["tkey"]).select("tkey", "fp", "n", F.explode("keys").alias("key"))
     often = keyed.groupBy("key").agg(F.min("tkey").alias("first"), F.max("tkey").alias("last")).where("first < last").select("key", "first")
@@ -297,9 +299,10 @@ def resembling(scratch: Scratch, prints: DataFrame, texts: DataFrame, edges: Dat
     scratch.drop("keyed", "roots")
     texts = scratch.keep(texts.join(mixed.select("tkey").distinct(), "tkey", "left_semi").dropDuplicates(["tkey"]), "texts")
     mixed = mixed.join(scratch.keep(sketches(texts, words), "sketches"), "tkey")
-    other = mixed.select("key", F.col("tkey").alias("tb"), F.col("fp").alias("b"), F.col("n").alias("m"), F.col("root").alias("other"), F.col("sketch").alias("near"))
+    other = mixed.select("key", F.col("tkey").alias("tb"), F.col("fp").alias("b"), F.col("n").alias("m"), F.col("root").alias("other"), F.col("sketch").alias("near"), F.col("keys").alias("also"))
     far = (F.col("tkey") < F.col("tb")) & (F.col("root") != F.col("other")) & _sizes_allow(F.col("n"), F.col("m"), jaccard)
-    rest = mixed.join(other, "key").where(far & _sketches_allow(F.col("sketch"), F.col("near"), jaccard)).select(F.col("tkey").alias("ta"), F.col("fp").alias("a"), "tb", "b").distinct()
+    once = F.col("key") == F.array_min(F.array_intersect("keys", "also"))
+    rest = mixed.join(other, "key").where(far & _sketches_allow(F.col("sketch"), F.col("near"), jaccard) & once).select(F.col("tkey").alias("ta"), F.col("fp").alias("a"), "tb", "b").distinct()
     rest = scratch.keep(rest, "rest")
     scratch.drop("mixed", "sketches")
     links = scratch.keep(edges.unionByName(_verified(scratch, rest, texts, words, jaccard)), "links")
