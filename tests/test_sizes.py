@@ -81,3 +81,11 @@ def test_strongest_sets_of_shared_spots(spark, method):
     found, sigma = topk.mine(po, pl, PlaceSetQuery(("a", "b"), m=2, eps=25, k=7), method)
     assert [(r["set_key"], r["support"]) for r in found.df.collect()] == [("|".join(map(str, s)), -n) for n, _, s in top]
     assert sigma <= -top[-1][0] and found.at.shared
+
+
+def test_scan_forms_no_row_for_each_candidate_and_place(spark):
+    posts, places, po, pl = shared_spots(spark, 4)
+    q = PlaceSetQuery(("a", "b"), m=3, eps=25, sigma=3)
+    scanned, mined = (miners.mine(po, pl, q, w, filter_by="cover") for w in ("scan", "postings"))
+    assert sorted(map(str, scanned.survivors.collect())) == sorted(map(str, mined.survivors.select(scanned.survivors.columns).collect()))
+    assert scanned.stats.sets_counted[2] <= len(brute(posts, places, ("a", "b"), 3, 25))
