@@ -5,7 +5,7 @@ import random
 import pytest
 
 from test_mining import WAYS, brute, corpus_of, rows
-from trailmine.operators import lattice, miners, pairs, topk
+from trailmine.operators import baselines, lattice, miners, pairs, topk
 from trailmine.schema import PlaceSetQuery
 
 
@@ -89,3 +89,11 @@ def test_scan_forms_no_row_for_each_candidate_and_place(spark):
     scanned, mined = (miners.mine(po, pl, q, w, filter_by="cover") for w in ("scan", "postings"))
     assert sorted(map(str, scanned.survivors.collect())) == sorted(map(str, mined.survivors.select(scanned.survivors.columns).collect()))
     assert scanned.stats.sets_counted[2] <= len(brute(posts, places, ("a", "b"), 3, 25))
+
+
+def test_pattern_growth_ends_at_m(spark):
+    """Users who are all at 30 places have two to the 30 frequent sets; those of up to three places are few."""
+    local = spark.createDataFrame([(u, p) for u in range(5) for p in range(30 if u < 4 else 3)], "user_id long, place_id long")
+    found = baselines.copresence_fpgrowth(local, 4, 3).collect()
+    assert {(r["size"], r["users"]) for r in found} == {(1, 4), (1, 5), (2, 4), (2, 5), (3, 4), (3, 5)} and len(found) == 30 + 435 + 4060
+    assert [r["users"] for r in found if r["set_key"] in ("0|1|2", "1|29")] == [4, 5] or [r["users"] for r in found if r["set_key"] in ("0|1|2", "1|29")] == [5, 4]
