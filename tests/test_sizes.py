@@ -5,6 +5,7 @@ import random
 import pytest
 
 from test_mining import WAYS, brute, corpus_of, rows
+from trailmine import queries
 from trailmine.operators import baselines, lattice, miners, pairs, topk
 from trailmine.schema import PlaceSetQuery
 
@@ -97,3 +98,8 @@ def test_pattern_growth_ends_at_m(spark):
     found = baselines.copresence_fpgrowth(local, 4, 3).collect()
     assert {(r["size"], r["users"]) for r in found} == {(1, 4), (1, 5), (2, 4), (2, 5), (3, 4), (3, 5)} and len(found) == 30 + 435 + 4060
     assert [r["users"] for r in found if r["set_key"] in ("0|1|2", "1|29")] == [4, 5] or [r["users"] for r in found if r["set_key"] in ("0|1|2", "1|29")] == [5, 4]
+
+
+def test_witness_reads_the_events(spark, data):
+    for name in ("antimonotone_witness", "places_lattice"):
+        assert any(f.endswith("events.parquet") for f in queries.QUERIES[name](spark, data).inputFiles()), name
