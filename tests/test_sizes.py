@@ -5,8 +5,9 @@ import random
 import pytest
 
 from test_mining import WAYS, brute, corpus_of, rows
-from trailmine import queries
+from trailmine import queries, streaming
 from trailmine.operators import baselines, lattice, miners, pairs, topk
+from trailmine.operators import evidence as ev
 from trailmine.schema import PlaceSetQuery
 
 
@@ -103,3 +104,12 @@ def test_pattern_growth_ends_at_m(spark):
 def test_witness_reads_the_events(spark, data):
     for name in ("antimonotone_witness", "places_lattice"):
         assert any(f.endswith("events.parquet") for f in queries.QUERIES[name](spark, data).inputFiles()), name
+
+
+def test_streamed_evidence_keeps_no_state(spark, tmp_path):
+    posts, places, po, pl = corpus_of(spark, 6)
+    po.repartition(3).write.parquet(f"file://{tmp_path}/posts")
+    got = streaming.evidence_table(streaming.posts_stream(spark, f"file://{tmp_path}/posts"), pl, ("a", "b"), 25, f"file://{tmp_path}/out")
+    want = ev.build(po, pl, ("a", "b"), 25)
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
+    assert not (tmp_path / "out/offsets/state").exists()
