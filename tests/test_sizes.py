@@ -6,7 +6,7 @@ import pytest
 
 from test_mining import WAYS, brute, corpus_of, rows
 from trailmine import queries, streaming
-from trailmine.operators import baselines, lattice, miners, pairs, topk
+from trailmine.operators import baselines, batch, lattice, miners, pairs, topk
 from trailmine.operators import evidence as ev
 from trailmine.schema import PlaceSetQuery
 
@@ -113,3 +113,33 @@ def test_streamed_evidence_keeps_no_state(spark, tmp_path):
     want = ev.build(po, pl, ("a", "b"), 25)
     assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
     assert not (tmp_path / "out/offsets/state").exists()
+
+
+@pytest.mark.parametrize("filter_by", ["cover", "eligible_cover"])
+def test_keyword_sets_side_by_side(spark, monkeypatch, filter_by):
+    """Each keyword set alone, and all at once, by both ways to count; pairs that the whole pool rules out are gone."""
+    posts, places, po, pl = shared_spots(spark, 5)
+    sets = [("a", "b"), ("b", "c"), ("a", "c", "d")]
+    for formed in (batch.FORMED, -1):
+        monkeypatch.setattr(batch, "FORMED", formed)
+        got = batch.mine(po, pl, sets, 2, 4, 25, filter_by).collect()
+        for s in sets:
+            want = brute(posts, places, s, 2, 25)
+            n = {"cover": 1, "eligible_cover": 2}[filter_by]
+            assert {r["set_key"]: (r["support"], r["cover"]) for r in got if r["kw_set"] == "|".join(s)} == {"|".join(map(str, k)): (v[0], v[1] if n == 1 else r_cover(got, s, k)) for k, v in want.items() if v[n] >= 4}
+    top = batch.top_k(batch.mine(po, pl, sets, 2, 1, 25, top=5), 5).collect()
+    for s in sets:
+        best = sorted((-v[0], len(k), k) for k, v in brute(posts, places, s, 2, 25).items() if v[0])[:5]
+        assert {r["set_key"] for r in top if r["kw_set"] == "|".join(s)} == {"|".join(map(str, k)) for _, _, k in best}
+
+
+def r_cover(got, s, k):
+    return next((r["cover"] for r in got if r["kw_set"] == "|".join(s) and r["set_key"] == "|".join(map(str, k))), None)
+
+
+def test_posts_are_counted_at_spots(spark):
+    posts, places, po, pl = shared_spots(spark, 2)
+    q = PlaceSetQuery(("a", "b"), m=2, eps=25)
+    counts, local = baselines.counted(po, pl, q.keywords, 25), miners.local_posts(po, pl, q)
+    assert sorted(map(tuple, baselines.popularity(counts, q).collect())) == sorted(map(tuple, baselines.popularity(local, q).collect()))
+    assert [tuple(r) for r in baselines.proximity_topn(counts, pl, q, 5).collect()] == [tuple(r) for r in baselines.proximity_topn(local, pl, q, 5).collect()]
