@@ -1,11 +1,12 @@
 """What must hold when tables grow: places that share a spot, pairs counted in blocks, rows that are never formed."""
 
 import random
+import time
 
 import pytest
 
 from test_mining import WAYS, brute, corpus_of, rows
-from trailmine import queries, streaming
+from trailmine import plans, queries, streaming
 from trailmine.operators import baselines, batch, lattice, miners, pairs, topk
 from trailmine.operators import evidence as ev
 from trailmine.schema import PlaceSetQuery
@@ -143,3 +144,30 @@ def test_posts_are_counted_at_spots(spark):
     counts, local = baselines.counted(po, pl, q.keywords, 25), miners.local_posts(po, pl, q)
     assert sorted(map(tuple, baselines.popularity(counts, q).collect())) == sorted(map(tuple, baselines.popularity(local, q).collect()))
     assert [tuple(r) for r in baselines.proximity_topn(counts, pl, q, 5).collect()] == [tuple(r) for r in baselines.proximity_topn(local, pl, q, 5).collect()]
+
+
+def shuffles(spark):
+    """Files of shuffles that the session still has."""
+    files = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllFiles()
+    return {name for i in range(files.size()) if (name := files.apply(i).getName()).startswith("shuffle_")}
+
+
+def test_a_stored_table_leaves_no_shuffles(spark):
+    key = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before, set_to = shuffles(spark), spark.conf.get(key)
+    kept = plans.store(spark.range(10_000).selectExpr("id % 7 AS k").groupBy("k").count())
+    until = time.time() + 20
+    while shuffles(spark) - before and time.time() < until:
+        time.sleep(0.2)
+    assert not shuffles(spark) - before
+    assert sorted(r["count"] for r in kept.collect()) == [1428] * 3 + [1429] * 4
+    assert spark.conf.get(key) == set_to
+
+
+def test_levels_keep_no_shuffle_of_their_sets(spark):
+    posts, places, po, pl = shared_spots(spark, 9)
+    found = miners.mine(po, pl, PlaceSetQuery(("a", "b"), m=3, eps=25, sigma=1), method="postings")
+    assert len(found.stats.sets_counted) == 3
+    assert "ExistingRDD" not in plans.explained(found.spots.where("size = 3"))
+    want = brute(posts, places, ("a", "b"), 3, 25)
+    assert rows(found.df) == sorted(("|".join(map(str, s)), v[0]) for s, v in want.items() if v[0] >= 1)
