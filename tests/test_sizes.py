@@ -171,3 +171,47 @@ def test_levels_keep_no_shuffle_of_their_sets(spark):
     assert "ExistingRDD" not in plans.explained(found.spots.where("size = 3"))
     want = brute(posts, places, ("a", "b"), 3, 25)
     assert rows(found.df) == sorted(("|".join(map(str, s)), v[0]) for s, v in want.items() if v[0] >= 1)
+
+
+def test_evidence_user_by_user(spark, monkeypatch):
+    """The same rows as by the distance join, without a shuffle of the pairs; a user's rows are in one task, after each other."""
+    posts, places, po, pl = shared_spots(spark, 3)
+    pl = pl.unionByName(spark.createDataFrame([(30, -4, 7), (30, 90, 90), (None, 1, 1)], pl.schema))
+    po = po.unionByName(spark.createDataFrame([(1, None, 5, ["b"]), (2, -30, 9999, ["a"]), (None, 1, 1, ["a"])], "user_id long, gx long, gy long, kws array<string>"), allowMissingColumns=True)
+    has = {}
+    for r in po.where("user_id is not null").collect():
+        has.setdefault(r["user_id"], set()).update({"a": 1, "b": 2}.get(k, 0) for k in r["kws"] or [])
+    monkeypatch.setattr(ev, "AT_ONCE", 3)
+    monkeypatch.setattr(ev, "POSTS", 200)
+    for eps in (0, 25):
+        made = ev.by_user(po, pl, ("a", "b"), eps)
+        assert plans.nodes(made).count("Exchange") == 1
+        got = [tuple(r) for r in made.collect()]
+        assert sorted(r[:3] for r in got) == sorted(map(tuple, ev.build(po, pl, ("a", "b"), eps).collect()))
+        assert all(r[3] == sum(has[r[0]]) for r in got)
+        users = [r[0] for r in got]
+        assert sum(a != b for a, b in zip(users, users[1:], strict=False)) == len(set(users)) - 1
+
+
+@pytest.mark.parametrize(("tiles", "by_user"), [(4, True), (8_000, False)])
+def test_pairs_with_support_alone(spark, monkeypatch, tiles, by_user):
+    """Only pairs that hold all keywords are formed, and only in pairs of tiles that reach sigma; the rows are those of the full count."""
+    monkeypatch.setattr(lattice, "TILES", tiles)
+    monkeypatch.setattr(pairs, "CHUNK", 50)
+    if not by_user:
+        monkeypatch.setattr(ev, "by_user", lambda *_, **__: None)
+    posts, places, po, pl = shared_spots(spark, 12)
+    for words, sigma, method in ((("a", "b"), 3, "postings"), (("a", "b", "c"), 2, "probe")):
+        want = brute(posts, places, words, 2, 25)
+        found = miners.mine(po, pl, PlaceSetQuery(words, m=2, eps=25, sigma=sigma), method, supported=True)
+        assert sorted((r["set_key"], r["support"], r["eligible_cover"]) for r in found.df.collect()) == sorted(("|".join(map(str, s)), v[0], v[2]) for s, v in want.items() if v[0] >= sigma)
+    most = {n: max(v[0] for s, v in want.items() if len(s) == n) for n in (1, 2)}
+    assert dict(map(tuple, miners.by_size(miners.mine(po, pl, PlaceSetQuery(words, m=2, eps=25, sigma=1), supported=True, top=1), 2).collect())) == most
+
+
+def test_pairs_without_support_are_still_told(spark):
+    """At a sigma of one, pairs that are covered but hold not all keywords count with a support of zero."""
+    po = spark.createDataFrame([(1, x, 0, ["a"]) for x in (0, 500)] + [(1, 900, 900, ["b"])], "user_id long, gx long, gy long, kws array<string>")
+    pl = spark.createDataFrame([(1, 0, 0), (2, 500, 0)], "place_id long, x long, y long")
+    q = PlaceSetQuery(("a", "b"), m=2, eps=10, sigma=1)
+    assert sorted(map(tuple, miners.by_size(miners.mine(po, pl, q, supported=True, top=1), 2).collect())) == [(1, 0), (2, 0)]
