@@ -190,7 +190,7 @@ def test_evidence_user_by_user(spark, monkeypatch):
         assert sorted(r[:3] for r in got) == sorted(map(tuple, ev.build(po, pl, ("a", "b"), eps).collect()))
         assert all(r[3] == sum(has[r[0]]) for r in got)
         users = [r[0] for r in got]
-        assert sum(a != b for a, b in zip(users, users[1:], strict=False)) == len(set(users)) - 1
+        assert sum(a != b for a, b in zip(users, users[1:], strict=False)) == max(len(set(users)) - 1, 0)
 
 
 @pytest.mark.parametrize(("tiles", "by_user"), [(4, True), (8_000, False)])
